@@ -142,7 +142,12 @@ def fit(rows: list[tuple[str, str]], seed: int = 0) -> Model:
     if back:
         logits = np.array([model.logits(t) for t, _ in back])
         truth = np.array([languages.index(l) for _, l in back])
-        loss = lambda t: -np.log(np.maximum(softmax(logits / t)[np.arange(len(truth)), truth], 1e-12)).mean()
+        
+        def loss(t: float) -> float:
+            # smoothed labels: separable rows would ask for certainty without bound
+            p = np.log(np.maximum(softmax(logits / t), 1e-12))
+            return float(-(0.98 * p[np.arange(len(truth)), truth] + 0.02 * p.mean(axis=1)).mean())
+
         model.temperature = float(min(np.geomspace(0.05, 5, 60), key=loss))
         p = softmax(logits / model.temperature)
         right = p.argmax(axis=1) == truth
