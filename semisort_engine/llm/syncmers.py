@@ -126,8 +126,8 @@ def anchors(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
     rows = text_rows(df, id_col, text_col).withColumn("w", words_of(F.col("text"))).withColumn("s", _word_smers(F.col("w")))
     rows = rows.withColumn("at", _starts(F.col("s")))
     return rows.select(
-        "doc_id", F.explode(F.transform("at", lambda i: F.struct(i.alias("position"), _kmer(F.col("s"), i).alias("anchor")))).alias("x")
-    ).select("doc_id", "x.position", "x.anchor")
+        "doc_id", F.explode_outer(F.transform("at", lambda i: F.struct(i.alias("position"), _kmer(F.col("s"), i).alias("anchor")))).alias("x")
+    ).select("doc_id", "x.position", "x.anchor").filter("anchor is not null")
 
 
 def positional_matches(queries: DataFrame, corpus: DataFrame, least: int = 3) -> DataFrame:
