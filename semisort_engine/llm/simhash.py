@@ -27,7 +27,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from semisort_engine.llm.common import fan_out, settled, text_rows
+from semisort_engine.llm.common import fan_out, long_array, settled, text_rows
 from semisort_engine.llm.components import connected_components
 
 BITS, SEED = 64, 42
@@ -35,6 +35,8 @@ BITS, SEED = 64, 42
 ENTRY_COST, PAIR_COST = 1000.0, 4.0
 #: Entries of one bucket that a task takes at once; larger buckets are dealt out in blocks against blocks.
 BUCKET_ROWS = 200_000
+#: The bit of a bucket's number at which its partition's number begins.
+PART_AT = 58
 #: Comparisons done in one numpy step.
 STEP = 1 << 18
 
@@ -217,14 +219,13 @@ def gathered(fp: Column, bits: list[int] | tuple[int, ...]) -> Column:
 
 def entries(fps: DataFrame, plan: Plan) -> DataFrame:
     """``bucket, stands, fp[, check]``: own value of each partition (stands) and the values probed around it."""
-    all_keys = []
-    for i, (bits, t) in enumerate(zip(plan.groups, plan.thresholds)):
-        own = gathered(F.col("fp"), bits).bitwiseOR(F.lit(i << 58))
-        masks = [sum(1 << b for b in c) for r in range(t + 1) for c in combinations(range(len(bits)), r)]
-        keys = F.transform(F.lit(np.array(masks, np.int64)), lambda m, own=own: F.struct(own.bitwiseXOR(m).alias("bucket"), (m == 0).alias("stands")))
-        all_keys.append(keys)
+    own = F.array(*[gathered(F.col("fp"), bits).bitwiseOR(F.lit(i << PART_AT).cast("bigint")) for i, bits in enumerate(plan.groups)])
+    flips = [(i << PART_AT) + sum(1 << b for b in c) for i, (bits, t) in enumerate(zip(plan.groups, plan.thresholds)) for r in range(t + 1) for c in combinations(range(len(bits)), r)]
     rest = [c for c in fps.columns if c != "fp"]
-    return fps.select("fp", *rest, F.explode(F.concat(*all_keys)).alias("e")).select("e.bucket", "e.stands", "fp", *rest)
+    mask = F.col("flip").bitwiseAND(F.lit((1 << PART_AT) - 1).cast("bigint"))
+    bucket = F.get("own", F.shiftright("flip", PART_AT).cast("int")).bitwiseXOR(mask)
+    spread = fps.select("fp", *rest, own.alias("own")).select("fp", *rest, "own", F.explode(long_array(flips)).alias("flip"))
+    return spread.select(bucket.alias("bucket"), (mask == 0).alias("stands"), "fp", *rest)
 
 
 def in_blocks(rows: DataFrame) -> DataFrame:
