@@ -57,7 +57,7 @@ def semisort_join(left: DataFrame, right: DataFrame, keys: list[str], how: str =
     l_rows = exchange(route(hashed, keys, plan, heavy, opts), plan.partitions)
     r_routed = route(there, keys, plan, heavy, opts)
     if plan.heavy and any(b.part_width > 1 for b in plan.heavy):
-        widths = F.broadcast(heavy.select(F.col("b").alias("_ss_bucket"), F.col("part_lo").alias("_ss_lo"), F.col("part_width").alias("_ss_width")))
+        widths = F.broadcast(heavy.select(F.col("_ss_hb").alias("_ss_bucket"), F.col("_ss_hlo").alias("_ss_lo"), F.col("_ss_hwide").alias("_ss_width")))
         r_routed = r_routed.join(widths, "_ss_bucket", "left")
         places = F.when(F.col("_ss_lo").isNotNull(), F.sequence(F.col("_ss_lo"), F.col("_ss_lo") + F.col("_ss_width") - 1)).otherwise(F.array("_ss_part"))
         r_routed = r_routed.withColumn("_ss_part", F.explode(places)).drop("_ss_lo", "_ss_width")

@@ -91,8 +91,8 @@ def make_plan(hashed: DataFrame, keys: list[str], n: int, opts: SemisortOptions,
     )
     spark = hashed.sparkSession
     rows = [(b.h_lo, b.bucket, b.part_lo, b.part_width) for b in plan.heavy]
-    heavy = spark.createDataFrame(rows, "h bigint, b int, part_lo int, part_width int")
-    return plan, heavy.join(counts.select("h", "rep"), "h"), p
+    heavy = spark.createDataFrame(rows, "_ss_hh bigint, _ss_hb int, _ss_hlo int, _ss_hwide int")
+    return plan, heavy.join(counts.select(F.col("h").alias("_ss_hh"), F.col("rep").alias("_ss_hrep")), "_ss_hh"), p
 
 
 def route(hashed: DataFrame, keys: list[str], plan: PlacementPlan, heavy: DataFrame, opts: SemisortOptions) -> DataFrame:
@@ -108,16 +108,16 @@ def route(hashed: DataFrame, keys: list[str], plan: PlacementPlan, heavy: DataFr
     light_part = F.get(F.lit(parts[plan.range_bucket].astype(np.int32)), range_index(F.col(HASH), plan.bits, plan.width))
     if not plan.heavy:
         return hashed.withColumns({"_ss_bucket": light_bucket, "_ss_kind": F.lit("light"), "_ss_part": light_part})
-    side = F.broadcast(heavy).alias("_ss_heavy")
-    same = (F.col(HASH) == F.col("_ss_heavy.h")) & _keys_equal(keys, "_ss_heavy.rep")
+    side = F.broadcast(heavy)
+    same = (F.col(HASH) == F.col("_ss_hh")) & _keys_equal(keys, "_ss_hrep")
     rid = F.xxhash64(F.col(opts.row_id)) if opts.row_id else F.xxhash64(*[F.col(c) for c in hashed.columns if not _has_map(hashed, c)], F.monotonically_increasing_id())
     joined = hashed.withColumn("_ss_slice", rid).join(side, same, "left")
-    is_heavy = F.col("_ss_heavy.b").isNotNull()
+    is_heavy = F.col("_ss_hb").isNotNull()
     out = joined.select(
         *hashed.columns,
-        F.when(is_heavy, F.col("_ss_heavy.b")).otherwise(light_bucket).alias("_ss_bucket"),
+        F.when(is_heavy, F.col("_ss_hb")).otherwise(light_bucket).alias("_ss_bucket"),
         F.when(is_heavy, F.lit("heavy")).otherwise(F.lit("light")).alias("_ss_kind"),
-        F.when(is_heavy, F.col("_ss_heavy.part_lo") + F.pmod("_ss_slice", F.col("_ss_heavy.part_width")).cast("int")).otherwise(light_part).alias("_ss_part"),
+        F.when(is_heavy, F.col("_ss_hlo") + F.pmod("_ss_slice", F.col("_ss_hwide")).cast("int")).otherwise(light_part).alias("_ss_part"),
     )
     return out
 

@@ -17,7 +17,7 @@ def bernoulli(rid: Column, p: float, seed: int, portable: bool = False) -> Colum
     """Independent choice of each row with chance ``p``."""
     if portable:
         return h60(_text(seed, rid)) < F.lit(int(p * (1 << 60))).cast("bigint")
-    return F.shiftrightunsigned(F.xxhash64(F.lit(seed), rid), 1) < F.lit(int(p * (1 << 63))).cast("bigint")
+    return F.shiftrightunsigned(F.xxhash64(F.lit(seed), rid), 1) < F.lit(min(int(p * (1 << 63)), (1 << 63) - 1)).cast("bigint")
 
 
 def strata(rid: Column, p: float, seed: int, portable: bool = False) -> Column:

@@ -556,7 +556,7 @@ N_EVENTS = 10_000
 
 
 def _u_sql(seed: int = 0) -> str:
-    return f"({H60(f"'{seed}:' || event_id")} / {float(1 << 60)!r}::DOUBLE)"
+    return f"({H60(f"'key{seed}:' || event_id")} / {float(1 << 60)!r}::DOUBLE)"
 
 
 def _key_sql(family: str, x: float) -> str:

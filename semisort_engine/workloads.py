@@ -17,7 +17,8 @@ ZIPF_CONSTANT = 1 << 20
 
 
 def u_of(rid: str, seed: int) -> Column:
-    return unit(F.concat(F.lit(f"{seed}:"), F.col(rid).cast("string")))
+    """Independent of the sampling choice, which hashes the same ids."""
+    return unit(F.concat(F.lit(f"key{seed}:"), F.col(rid).cast("string")))
 
 
 def uniform_keys(df: DataFrame, rid: str, top: int, seed: int = 0) -> DataFrame:
