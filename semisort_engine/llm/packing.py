@@ -26,11 +26,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from semisort_engine.llm.common import text_rows, written
-from semisort_engine.llm.tokens import encoder, public_file
+from semisort_engine.llm.tokens import encoder, groups, public_file
 
 LENGTH, OPEN, END = 1024, 16, 0
-#: Texts encoded together.
-GROUP = 64
 #: A window emitted with a gap of at most so many ids isn't topped up by a cut.
 SMALL_GAP = 0
 #: Partitions whose leftovers one task merges.
@@ -140,9 +138,9 @@ def _pack_task(vocabulary: str, length: int, most: int, end: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc, windows, rows = encoder(public_file(vocabulary)), Windows(length, most), Rows(TaskContext.get().partitionId(), 0)
         for b in batches:
-            for at in range(0, len(b), GROUP):
-                part = b.slice(at, GROUP)
-                for doc, ids in zip(part.column(0).to_pylist(), enc.many(part.column(1).to_pylist())):
+            docs = b.column(0).to_pylist()
+            for at, texts in groups(b.column(1).to_pylist()):
+                for doc, ids in zip(docs[at:], enc.many(texts)):
                     for pieces in windows.add(doc, ids + tail):
                         rows.add(pieces)
                 yield from rows.batch()

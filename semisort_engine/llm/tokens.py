@@ -2,34 +2,39 @@
 
 The tokenizers library gives all ids. As the vocabularies split a text into words first and encode each word by itself,
 a text may be cut at blanks where the split is the same on both sides, and what a word encodes to is kept for the next
-time. Texts with runs of blanks or a special token's string go to the library whole. Kept words are bounded.
+time. New words of a group of texts are encoded together, as one text, whose ids are dealt back to the words by the
+tokens' lengths; where lengths don't meet the words' ends (a normalizer changed them) each word is encoded by itself.
+Texts with runs of blanks or a special token's string go to the library whole. Kept words are bounded.
 """
 
 from __future__ import annotations
 
 import os
 import re
+from collections.abc import Iterator
 from functools import lru_cache
 
 import numpy as np
 
 #: Words whose ids one Python worker keeps; when full, it begins anew.
 KEPT = 1_200_000
+#: New words encoded as one text.
+TOGETHER = 2000
 
-_BYTE_RUNS = re.compile(r"\s\s")
+#: Letters and then signs, without the apostrophe, which may begin a contraction.
+_SIGNS_AT_END = re.compile(r"( ?[A-Za-zÀ-ÖØ-öø-ÿ]+)([!-&(-/:-@\[-`{-~]+)")
+_BYTE_RUNS = re.compile(r"\s\s|\x00")
 
 
-class WordCache(dict):
-    def __init__(self, encoder) -> None:
-        super().__init__()
-        self.encoder = encoder
-
-    def __missing__(self, word: str) -> bytes:
-        return self.encoder.library(word)
+def _byte_of_char() -> dict[str, int]:
+    """Byte-level vocabularies write bytes as characters: printable ones as themselves, others from U+0100 on."""
+    own = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    rest = [b for b in range(256) if b not in set(own)]
+    return {chr(b): b for b in own} | {chr(256 + i): b for i, b in enumerate(rest)}
 
 
 class Encoder:
-    """``ids(text)``: little-endian unsigned 32-bit ids of a whole text, as bytes."""
+    """``many(texts)``: little-endian unsigned 32-bit ids of each whole text, as bytes."""
 
     def __init__(self, file: str) -> None:
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
@@ -39,33 +44,94 @@ class Encoder:
         self.special = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
         # Does the vocabulary tell " word" from "word"? If not, it drops blanks.
         self.keeps_blanks = self.tokenizer.encode(" a", add_special_tokens=False).ids != self.tokenizer.encode("a", add_special_tokens=False).ids
-        self.words = WordCache(self)
+        self.words: dict[str, bytes] = {}
+        vocabulary = self.tokenizer.get_vocab()
+        chars = _byte_of_char()
+        #: Bytes of text that each token stands for.
+        self.width = np.zeros(max(vocabulary.values()) + 1, np.int64)
+        for token, i in vocabulary.items():
+            plain = token.removesuffix("</w>") if not self.keeps_blanks else token
+            self.width[i] = sum(c in chars for c in plain)
 
     def library(self, text: str) -> bytes:
         return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
     def _pieces(self, text: str) -> list[str] | None:
-        if any(s in text for s in self.special):
-            return None
+        for s in self.special:
+            if s in text:
+                return None
         if not self.keeps_blanks:
             return text.replace("\n", " ").split(" ")
         if _BYTE_RUNS.search(text):
             return None
-        first, *rest = text.split(" ")
-        return [first, *[" " + w for w in rest]]
+        # Single blanks only: each begins the next word, and a line's end is a word of its own.
+        return text.replace(" ", "\x00 ").replace("\n", "\x00\n\x00").split("\x00")
+
+    def _together(self, words: list[str]) -> list[bytes]:
+        """Ids of each of ``words``; all but the first begin with a blank where the vocabulary keeps blanks."""
+        text = ("" if self.keeps_blanks else " ").join(words)
+        # The batch call leaves out offsets, which aren't needed.
+        ids = np.array(self.tokenizer.encode_batch_fast([text], add_special_tokens=False)[0].ids, "<u4")
+        ends = np.cumsum(np.fromiter((len(w.encode()) for w in words), np.int64, len(words)))
+        at = np.cumsum(self.width[ids])
+        last = np.searchsorted(at, ends)
+        if not len(ids) or at[-1] != ends[-1] or (at[last] != ends).any():
+            return [self.library(w) for w in words]
+        stops = (last + 1).tolist()
+        data = ids.tobytes()
+        return [data[4 * a : 4 * b] for a, b in zip([0, *stops[:-1]], stops)]
+
+    def _learn(self, words: list[str]) -> dict[str, bytes]:
+        """Ids of new words. A word with signs at its end is two by the vocabularies' own split; the first is often known."""
+        kept, found = self.words, {}
+        cut = {w: m.groups() for w in words if (m := _SIGNS_AT_END.fullmatch(w))}
+        parts = {x for pair in cut.values() for x in pair}
+        plain = [w for w in words if w not in cut]
+        found = self._encode(list({*plain, *(x for x in parts if x not in kept)}))
+        for w, (a, b) in cut.items():
+            found[w] = (found.get(a) or kept[a]) + (found.get(b) or kept[b])
+        return found
+
+    def _encode(self, words: list[str]) -> dict[str, bytes]:
+        joins = [w for w in words if w[:1] == " " and len(w) > 1] if self.keeps_blanks else [w for w in words if w]
+        own = list(set(words).difference(joins))
+        found = {w: np.array(e.ids, "<u4").tobytes() for w, e in zip(own, self.tokenizer.encode_batch_fast(own, add_special_tokens=False))}
+        for at in range(0, len(joins), TOGETHER):
+            part = joins[at : at + TOGETHER]
+            found.update(zip(part, self._together(part)))
+        return found
 
     def many(self, texts: list[str]) -> list[bytes]:
-        """Ids of each text; new words of all of them are encoded together."""
         pieces = [self._pieces(t) for t in texts]
-        if len(self.words) > KEPT:
-            self.words.clear()
-        new = list({w for p in pieces if p for w in p}.difference(self.words.keys()))
-        room = new[: max(0, KEPT - len(self.words))]
-        for at in range(0, len(room), 4096):
-            part = room[at : at + 4096]
-            self.words.update((w, np.array(e.ids, "<u4").tobytes()) for w, e in zip(part, self.tokenizer.encode_batch_fast(part, add_special_tokens=False)))
-        word = self.words.__getitem__
-        return [self.library(t) if p is None else b"".join(map(word, p)) for t, p in zip(texts, pieces)]
+        distinct: set[str] = set()
+        for p in pieces:
+            if p:
+                distinct.update(p)
+        kept = self.words
+        # A small table for this group: most words occur many times in it, and it is asked far faster than the large one.
+        order = list(distinct)
+        here: dict[str, bytes | None] = dict(zip(order, map(kept.get, order)))
+        new = [w for w, ids in here.items() if ids is None]
+        if new:
+            found = self._learn(new)
+            here.update(found)
+            if len(kept) + len(found) > KEPT:
+                kept.clear()
+            kept.update(found)
+        ids = here.__getitem__
+        return [self.library(t) if p is None else b"".join(map(ids, p)) for t, p in zip(texts, pieces)]
+
+
+def groups(texts: list[str], most: int = 1024, characters: int = 4_000_000) -> Iterator[tuple[int, list[str]]]:
+    """Cuts a batch into groups for ``many``, bounded in number and in size: (place of the first, texts)."""
+    at, held = 0, 0
+    for i, t in enumerate(texts):
+        if i > at and (i - at >= most or held + len(t) > characters):
+            yield at, texts[at:i]
+            at, held = i, 0
+        held += len(t)
+    if at < len(texts):
+        yield at, texts[at:]
 
 
 @lru_cache(maxsize=4)
