@@ -25,9 +25,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from semisort_engine.llm.common import fan_out, new_path, text_rows
-from semisort_engine.llm.tokens import encoder, public_file
+from semisort_engine.llm.tokens import encoder, groups, public_file
 
-GROUP = 64
 NO_ID = -(1 << 63)
 MANIFEST = "part int, documents bigint, tokens bigint"
 
@@ -89,8 +88,8 @@ def _write_task(folder: str, vocabulary: str, end: int):
         def chunks() -> Iterator[bytes]:
             for b in batches:
                 docs.append(np.asarray(b.column(0).fill_null(NO_ID)).astype("<i8"))
-                for at in range(0, len(b), GROUP):
-                    found = enc.many(b.column(1).slice(at, GROUP).to_pylist())
+                for _, texts in groups(b.column(1).to_pylist()):
+                    found = enc.many(texts)
                     counts.extend(len(x) // 4 + 1 for x in found)
                     yield np.frombuffer(b"".join(x + tail for x in found), "<u4").astype(kind).tobytes()
 
