@@ -34,8 +34,7 @@ def heavy_share(df: DataFrame, key: str, rid: str, p: float = 1 / 16, delta: int
     total = F.sum("m")
     records = F.coalesce(F.sum(F.when(is_heavy, F.col("m"))), F.lit(0))
     out = found.agg(total.alias("n"), F.count("s").alias("n_heavy_keys"), records.alias("heavy_records"))
-    drawn = sample.agg(F.count("*").alias("n_sample"))
-    return out.crossJoin(drawn).select("n", "n_sample", "n_heavy_keys", "heavy_records", F.round(F.col("heavy_records") * 100.0 / F.col("n"), 6).alias("heavy_pct"))
+    return out.select("n", F.lit(sample.count()).cast("bigint").alias("n_sample"), "n_heavy_keys", "heavy_records", F.round(F.col("heavy_records") * 100.0 / F.col("n"), 6).alias("heavy_pct"))
 
 
 def phases(df: DataFrame, keys: list[str], opts: SemisortOptions | None = None) -> dict[str, float]:
