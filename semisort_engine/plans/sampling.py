@@ -47,7 +47,7 @@ def sorted_runs(sample: DataFrame, h: str = HASH) -> DataFrame:
     starts = sample.select(F.col(h).alias("h"), (F.row_number().over(order) - 1).alias("at"), F.lag(h).over(order).alias("before"))
     starts = starts.filter(F.col("before").isNull() | (F.col("before") != F.col("h")))
     end = F.coalesce(F.lead("at").over(W.orderBy("at")), F.lit(sample.count()))
-    return starts.select("h", (end - F.col("at")).alias("s"))
+    return starts.select("h", (end - F.col("at")).cast("bigint").alias("s"))
 
 
 def split_heavy(counts: DataFrame, delta: int = 16, strict: bool = True) -> tuple[DataFrame, DataFrame]:

@@ -749,7 +749,7 @@ def pivot_event_types(spark, d):
 @query("SELECT event_id, ntile(4) OVER w AS quartile, lag(value) OVER w AS before, sum(value) OVER (PARTITION BY user_id ORDER BY event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS recent FROM events WINDOW w AS (PARTITION BY user_id ORDER BY event_id)")
 def window_functions(spark, d):
     w = W.partitionBy("user_id").orderBy("event_id")
-    return events(spark, d).select("event_id", F.ntile(4).over(w).alias("quartile"), F.lag("value").over(w).alias("before"), F.sum("value").over(w.rowsBetween(-2, 0)).alias("recent"))
+    return events(spark, d).select("event_id", F.ntile(4).over(w).cast("bigint").alias("quartile"), F.lag("value").over(w).alias("before"), F.sum("value").over(w.rowsBetween(-2, 0)).alias("recent"))
 
 
 @query("SELECT o_orderkey, o_totalprice FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 100")
