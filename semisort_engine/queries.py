@@ -525,6 +525,12 @@ def hash_exchange_user(spark, d):
 # ---- checks
 
 
+@query(f"SELECT h >> 55 AS range_id, count(*) AS n_rows, count(DISTINCT h) AS n_keys FROM ({EV_H}) GROUP BY 1")
+def light_bucket_load_user(spark, d):
+    e = hashed_events(spark, d)
+    return e.groupBy(range_index(F.col(HASH), 5, 60).cast("bigint").alias("range_id")).agg(F.count("*").alias("n_rows"), F.count_distinct(HASH).alias("n_keys"))
+
+
 @query(f"SELECT count(*) AS colliding_hashes FROM (SELECT {H60("'0:' || '|' || o_custkey")} >> 52 AS h FROM orders GROUP BY 1 HAVING count(DISTINCT o_custkey) > 1)")
 def collision_audit_8bit(spark, d):
     o = orders(spark, d).withColumn("h", F.shiftright(portable_hash([F.col("o_custkey")], 0), 52))
