@@ -21,9 +21,12 @@ KEPT = 1_200_000
 #: New words encoded as one text.
 TOGETHER = 2000
 
-#: Letters and then signs, without the apostrophe, which may begin a contraction.
-_SIGNS_AT_END = re.compile(r"( ?[A-Za-zÀ-ÖØ-öø-ÿ]+)([!-&(-/:-@\[-`{-~]+)")
-_BYTE_RUNS = re.compile(r"\s\s|\x00")
+#: Latin letters and then signs, if any; without the apostrophe, which may begin a contraction.
+_LETTERS_SIGNS = re.compile(r"( ?[A-Za-zÀ-ÖØ-öø-ÿ]+)([!-&(-/:-@\[-`{-~]*)")
+_RUNS = re.compile(r"\s\s")
+#: White space other than blanks and line ends, by Python's and the vocabularies' rules together.
+_ODD_SPACE = [chr(c) for c in (0x0, 0x9, 0xB, 0xC, 0xD, *range(0x1C, 0x20), 0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000)]
+_EVEN_RUNS = ("  ", " \n", "\n ", "\n\n")
 
 
 def _byte_of_char() -> dict[str, int]:
@@ -45,6 +48,10 @@ class Encoder:
         # Does the vocabulary tell " word" from "word"? If not, it drops blanks.
         self.keeps_blanks = self.tokenizer.encode(" a", add_special_tokens=False).ids != self.tokenizer.encode("a", add_special_tokens=False).ids
         self.words: dict[str, bytes] = {}
+        #: The model alone, for words that are one word to the vocabulary, written in its alphabet.
+        self.model_only = Tokenizer(self.tokenizer.model)
+        chars_of = {b: c for c, b in _byte_of_char().items()}
+        self.alphabet = str.maketrans({chr(b): c for b, c in chars_of.items() if chr(b) != "\n"})
         vocabulary = self.tokenizer.get_vocab()
         chars = _byte_of_char()
         #: Bytes of text that each token stands for.
@@ -62,7 +69,7 @@ class Encoder:
                 return None
         if not self.keeps_blanks:
             return text.replace("\n", " ").split(" ")
-        if _BYTE_RUNS.search(text):
+        if any(r in text for r in _EVEN_RUNS) or (any(c in text for c in _ODD_SPACE) and (_RUNS.search(text) or "\x00" in text)):
             return None
         # Single blanks only: each begins the next word, and a line's end is a word of its own.
         return text.replace(" ", "\x00 ").replace("\n", "\x00\n\x00").split("\x00")
@@ -73,25 +80,48 @@ class Encoder:
         # The batch call leaves out offsets, which aren't needed.
         ids = np.array(self.tokenizer.encode_batch_fast([text], add_special_tokens=False)[0].ids, "<u4")
         ends = np.cumsum(np.fromiter((len(w.encode()) for w in words), np.int64, len(words)))
-        at = np.cumsum(self.width[ids])
-        last = np.searchsorted(at, ends)
-        if not len(ids) or at[-1] != ends[-1] or (at[last] != ends).any():
-            return [self.library(w) for w in words]
-        stops = (last + 1).tolist()
-        data = ids.tobytes()
-        return [data[4 * a : 4 * b] for a, b in zip([0, *stops[:-1]], stops)]
+        return self._dealt(ids, ends) or [self.library(w) for w in words]
 
     def _learn(self, words: list[str]) -> dict[str, bytes]:
         """Ids of new words. A word with signs at its end is two by the vocabularies' own split; the first is often known."""
-        kept, found = self.words, {}
-        cut = {w: m.groups() for w in words if (m := _SIGNS_AT_END.fullmatch(w))}
-        parts = {x for pair in cut.values() for x in pair}
-        plain = [w for w in words if w not in cut]
-        found = self._encode(list({*plain, *(x for x in parts if x not in kept)}))
-        for w, (a, b) in cut.items():
+        kept, found, cut, single, other = self.words, {}, [], [], []
+        for w in words:
+            m = _LETTERS_SIGNS.fullmatch(w)
+            if m is None:
+                other.append(w)
+            elif m.end(1) == len(w):
+                single.append(w)
+            else:
+                cut.append((w, m.group(1), m.group(2)))
+        stems = list({a for _, a, _ in cut if a not in kept}.difference(single))
+        signs = list({b for _, _, b in cut if b not in kept}.difference(other))
+        found = self._encode([*other, *signs])
+        for at in range(0, len(single), TOGETHER):
+            found.update(self._by_model(single[at : at + TOGETHER]))
+        for at in range(0, len(stems), TOGETHER):
+            found.update(self._by_model(stems[at : at + TOGETHER]))
+        for w, a, b in cut:
             found[w] = (found.get(a) or kept[a]) + (found.get(b) or kept[b])
         return found
 
+    def _by_model(self, words: list[str]) -> zip:
+        """Latin words, each one word to the vocabulary, straight to its model."""
+        text = "\n".join(words)
+        if not self.keeps_blanks:
+            text = text.lower()
+        written = text.encode().decode("latin-1").translate(self.alphabet).split("\n")
+        ids = np.array(self.model_only.encode_batch_fast([written], is_pretokenized=True, add_special_tokens=False)[0].ids, "<u4")
+        return zip(words, self._dealt(ids, np.cumsum(np.fromiter(map(len, written), np.int64, len(written)))) or map(self.library, words))
+
+    def _dealt(self, ids: np.ndarray, ends: np.ndarray) -> list[bytes] | None:
+        """Ids to the words that end at ``ends`` bytes; None if tokens don't meet the ends."""
+        at = np.cumsum(self.width[ids])
+        last = np.searchsorted(at, ends)
+        if not len(ids) or at[-1] != ends[-1] or (at[last] != ends).any():
+            return None
+        stops, data = (4 * (last + 1)).tolist(), ids.tobytes()
+        return [data[a:b] for a, b in zip([0, *stops[:-1]], stops)]
+
     def _encode(self, words: list[str]) -> dict[str, bytes]:
         joins = [w for w in words if w[:1] == " " and len(w) > 1] if self.keeps_blanks else [w for w in words if w]
         own = list(set(words).difference(joins))
