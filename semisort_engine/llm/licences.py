@@ -28,6 +28,8 @@ from pyspark.sql import types as T
 from semisort_engine.llm.common import text_rows
 
 SAMPLE_TEXTS, VARIANTS, CERTAIN, RESEMBLES = 400, 40, 0.5, 0.5
+#: Features in more than this share of other lines have no weight.
+RARE = 0.002
 NONE, UNKNOWN = "none", "unknown"
 
 # Usual notices of each family.
@@ -151,7 +153,7 @@ def fit(lines: list[tuple[list[int], int]], families: list[str], seed: int = 0,
         count = in_notice if c else elsewhere
         for f in feats:
             count[f] = count.get(f, 0) + 1
-    kept = sorted(f for f, n in in_notice.items() if n >= 2 and elsewhere.get(f, 0) <= 0.01 * max(n_else, 1) + 2)
+    kept = sorted(f for f, n in in_notice.items() if n >= 2 and elsewhere.get(f, 0) <= RARE * n_else)
     at = {f: i for i, f in enumerate(kept)}
     x = np.zeros((len(lines), len(kept)), np.float32)
     for row, (feats, _) in enumerate(lines):
