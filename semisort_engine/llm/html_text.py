@@ -25,7 +25,8 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-SIGMA = 1.5
+#: Width of the smoothing in lines; how far apart two clusters of ratios must be to be two.
+SIGMA, APART = 1.5, 2.0
 BLOCKS = frozenset("address article aside blockquote body center dd details dialog dir div dl dt fieldset figcaption figure footer form frameset h1 h2 h3 h4 h5 h6 head header hgroup hr html li main menu nav ol p pre section summary table tbody td tfoot th thead title tr ul".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 #: Never text of the page.
@@ -139,6 +140,8 @@ def threshold(values: np.ndarray) -> float:
         low, high = values[values <= cut], values[values > cut]
         if not len(low) or not len(high):
             break
+        if high.mean() < APART * low.mean():
+            return float(values.min())  # one cluster: all of it is content
         nxt = float(low.mean() + high.mean()) / 2
         if abs(nxt - cut) < 1e-9:
             break
