@@ -25,8 +25,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 BUCKETS_LOG2, DIM, GRAMS = 16, 16, (2, 3, 4)
-#: Documents of each language that training may read.
-PER_LANGUAGE = 600
+#: Documents of each language, and of all together, that training may read.
+PER_LANGUAGE, IN_ALL = 600, 12_000
 EPOCHS, RATE, BATCH = 6, 0.5, 32
 #: Subwords of one document that a training step looks at, drawn anew each epoch.
 STEP_GRAMS = 400
@@ -152,8 +152,8 @@ def fit(rows: list[tuple[str, str]], seed: int = 0) -> Model:
         p = softmax(logits / model.temperature)
         right = p.argmax(axis=1) == truth
         if right.any():
-            # never above what an undecided text would score by chance plus half the way to certain
-            model.reject_below = float(min(np.quantile(p.max(axis=1)[right], 1 - ACCEPTED), (1 + 1 / len(languages)) / 2))
+            # never above one half: a text with a likelier language than all others together stays
+            model.reject_below = float(min(np.quantile(p.max(axis=1)[right], 1 - ACCEPTED), 0.5))
     return model
 
 
@@ -163,6 +163,7 @@ def train(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_co
     counts = {r.lang: r.n for r in may.groupBy(F.col(lang_col).alias("lang")).agg(F.count("*").alias("n")).collect()}
     if not counts:
         return fit([])
+    per_language = min(per_language, max(20, IN_ALL // len(counts)))
     place = F.pmod(F.xxhash64(F.col(id_col)), F.lit(1 << 30)) / (1 << 30)
     wanted = F.lit(False)
     for lang, n in counts.items():
