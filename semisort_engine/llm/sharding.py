@@ -1,6 +1,7 @@
 """Minimax contiguous sharding.
 
-Atomic groups (rows with equal texts) stand in one order, by the hash of their text. A shard takes a contiguous run of
+Atomic groups (rows with equal texts) stand in one order: groups larger than an even share first, then by the hash of
+their text. A shard takes a contiguous run of
 groups; the largest shard is made as small as that allows: a binary search over the capacity, each trial checked
 greedily (fill a shard until the next group would overflow it), then cuts where the smallest feasible capacity puts
 them.
@@ -106,6 +107,20 @@ def assign_groups(rows: DataFrame, shards: int) -> tuple[list[str], int]:
     return [cells[i][0] for i in greedy_cuts(sizes, capacity, shards)], capacity
 
 
+def large_groups(rows: DataFrame, shards: int) -> list[str]:
+    """Groups larger than an even share of what is left: fewer than ``shards``. They come first in the order, one to a
+    shard, so that the others still share the rest evenly."""
+    sums = rows.groupBy("gkey").agg(F.sum("size").alias("size"))
+    top = sums.orderBy(F.desc("size"), "gkey").limit(shards).collect()
+    total, own = rows.agg(F.sum("size")).head()[0] or 0, []
+    for r in top:
+        if len(own) == shards - 1 or r.size * (shards - len(own)) <= total:
+            break
+        own.append(r.gkey)
+        total -= r.size
+    return own
+
+
 def slots(rows: DataFrame, n: int, rows_each: int = 20_000) -> DataFrame:
     """Adds ``slot``, gapless from 0 in each ``shard``, by two steps: counts of small cells, then places in them."""
     width = max(1, fan_out(rows.sparkSession, n, rows_each))
@@ -128,8 +143,11 @@ def shard_documents(df: DataFrame, shards: int = 16, id_col: str = "doc_id", tex
             F.md5(text).alias("gkey"),
         )
     )
-    cuts, _ = assign_groups(rows, shards)
-    shard = sum((F.when(F.col("gkey") >= c, 1).otherwise(0) for c in cuts), F.lit(0))
+    own = large_groups(rows, shards)
+    cuts, _ = assign_groups(rows.filter(~F.col("gkey").isin(own)) if own else rows, shards - len(own))
+    shard = sum((F.when(F.col("gkey") >= c, 1).otherwise(0) for c in cuts), F.lit(len(own)))
+    for i, k in enumerate(own):
+        shard = F.when(F.col("gkey") == k, i).otherwise(shard)
     placed = slots(rows.withColumn("shard", shard.cast("int")), rows.count())
     return placed.select(
         "doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", F.col("slot").cast("bigint").alias("slot"), F.lit(None).cast("int").alias("grown_shard")

@@ -57,7 +57,16 @@ def test_shards(spark, digits):
         raw = (t or "").encode()
         k = hashlib.md5(raw).hexdigest()
         groups[k] = groups.get(k, 0) + len(raw) + 1
-    assert max(total.values()) == sharding.smallest_capacity([groups[k] for k in sorted(groups)], 16)
+    own, left = [], sum(groups.values())
+    for k in sorted(groups, key=groups.get, reverse=True):
+        if groups[k] * (16 - len(own)) <= left:
+            break
+        own.append(k)
+        left -= groups[k]
+    assert own  # one group is larger than an even share
+    even = sharding.smallest_capacity([groups[k] for k in sorted(groups) if k not in own], 16 - len(own))
+    assert sorted(total.values())[-len(own) :] == sorted(groups[k] for k in own)
+    assert sorted(total.values())[-len(own) - 1] == even < 1.2 * left / (16 - len(own))
 
 
 def test_shards_of_small_tables(spark):
