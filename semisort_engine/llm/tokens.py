@@ -143,10 +143,11 @@ class Encoder:
         here: dict[str, bytes | None] = dict(zip(order, map(kept.get, order)))
         new = [w for w, ids in here.items() if ids is None]
         if new:
+            if len(kept) + len(new) > KEPT:
+                kept.clear()
+                new = order
             found = self._learn(new)
             here.update(found)
-            if len(kept) + len(found) > KEPT:
-                kept.clear()
             kept.update(found)
         ids = here.__getitem__
         return [self.library(t) if p is None else b"".join(map(ids, p)) for t, p in zip(texts, pieces)]
