@@ -360,7 +360,8 @@ def near_duplicates(df: DataFrame, k: int = 4, tau: int = 4, check_tau: int | No
     label = F.coalesce("root", "fp")
     named = first.join(found.withColumnRenamed("node", "fp"), "fp", "left").select("fp", label.alias("root"), "first")
     names = named.groupBy("root").agg(F.min("first").alias("component_id"))
-    linked = named.join(names, "root").groupBy("fp").agg(F.min("component_id").alias("component_id"))
+    # Settled, so that the last join has a plain exchange on both sides and a fingerprint of very many copies is split.
+    linked = settled(named.join(names, "root").groupBy("fp").agg(F.min("component_id").alias("component_id")))
     return rows.select("doc_id", "fp").join(linked, "fp").select("doc_id", "fp", "component_id")
 
 
@@ -370,14 +371,18 @@ def components(df: DataFrame) -> DataFrame:
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def keep_first(df: DataFrame, k: int = 5, tau: int = 10, check_tau: int = 24) -> DataFrame:
+def keep_first(df: DataFrame, k: int = 5, tau: int = 12, check_tau: int = 25) -> DataFrame:
     """``df`` without the documents that have a near copy with a smaller id; one document of each group stays.
 
-    Shingles of five words. Word sets of likeness 0.8 differ in about 10 of 64 bits, so ``tau`` is 10 and 64 further
-    bits settle each link. Rows that repeat an id count as one document.
+    Shingles of five words. Texts whose shingle sets are alike by 0.8 differ in 10 of 64 bits on average (deviation 3)
+    and in 19 of 128, so ``tau`` is 12 and 64 further bits settle each link: about four in five of such pairs link, and
+    98 % of those alike by 0.9. Rows that repeat an id count as one document; rows without an id stay.
     """
     found = near_duplicates(df, k, tau, check_tau)
     losers = found.filter("doc_id <> component_id").select("doc_id").distinct()
     kept = df.join(losers, "doc_id", "left_anti")
     repeated = df.groupBy("doc_id").agg(F.count("*").alias("n")).filter("n > 1 and doc_id is not null").limit(1).count()
-    return kept.dropDuplicates(["doc_id"]) if repeated else kept
+    if not repeated:
+        return kept
+    named = kept.filter("doc_id is not null").dropDuplicates(["doc_id"])
+    return named.unionByName(kept.filter("doc_id is null"))
