@@ -28,6 +28,8 @@ from pyspark.sql import types as T
 from semisort_engine.llm.common import text_rows
 
 SAMPLE_TEXTS, VARIANTS, CERTAIN, RESEMBLES = 400, 40, 0.5, 0.5
+#: Training lines without any feature.
+BARE = 200
 #: Features in more than this share of other lines have no weight.
 RARE = 0.002
 NONE, UNKNOWN = "none", "unknown"
@@ -146,8 +148,6 @@ class Model:
 def fit(lines: list[tuple[list[int], int]], families: list[str], seed: int = 0, steps: int = 400) -> Model:
     """``lines``: features and class; class 0 is no notice. Gradient descent on all rows, weights held small."""
     rng = np.random.default_rng(seed)
-    order = rng.permutation(len(lines))
-    n_back = len(lines) // 5
     in_notice, elsewhere, n_else = {}, {}, sum(c == 0 for _, c in lines)
     for feats, c in lines:
         count = in_notice if c else elsewhere
@@ -155,6 +155,11 @@ def fit(lines: list[tuple[list[int], int]], families: list[str], seed: int = 0,
             count[f] = count.get(f, 0) + 1
     kept = sorted(f for f, n in in_notice.items() if n >= 2 and elsewhere.get(f, 0) <= RARE * n_else)
     at = {f: i for i, f in enumerate(kept)}
+    # Lines without a feature all look alike and are never scored: some are enough.
+    bare = [line for line in lines if not any(f in at for f in line[0])]
+    lines = [line for line in lines if any(f in at for f in line[0])] + bare[:BARE]
+    order = rng.permutation(len(lines))
+    n_back = len(lines) // 5
     x = np.zeros((len(lines), len(kept)), np.float32)
     for row, (feats, _) in enumerate(lines):
         for f in feats:
