@@ -17,7 +17,7 @@ from functools import lru_cache
 import numpy as np
 
 #: Words whose ids one Python worker keeps; when full, it begins anew.
-KEPT = 1_200_000
+KEPT = 800_000
 #: New words encoded as one text.
 TOGETHER = 2000
 
@@ -153,7 +153,7 @@ class Encoder:
         return [self.library(t) if p is None else b"".join(map(ids, p)) for t, p in zip(texts, pieces)]
 
 
-def groups(texts: list[str], most: int = 1024, characters: int = 4_000_000) -> Iterator[tuple[int, list[str]]]:
+def groups(texts: list[str], most: int = 256, characters: int = 1_000_000) -> Iterator[tuple[int, list[str]]]:
     """Cuts a batch into groups for ``many``, bounded in number and in size: (place of the first, texts)."""
     at, held = 0, 0
     for i, t in enumerate(texts):
