@@ -132,7 +132,7 @@ class Rows:
             self.cols, self.bytes = [[] for _ in PIECE], 0
 
 
-def _pack_task(vocabulary: str, length: int, most: int, end: int):
+def _pack_task(vocabulary: str, length: int, most: int, end: int, release: bool):
     tail = np.array([end], "<u4").tobytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -146,6 +146,8 @@ def _pack_task(vocabulary: str, length: int, most: int, end: int):
                 yield from rows.batch()
         for pieces in windows.rest():
             rows.add(pieces, is_open=True)
+        if release:
+            enc.words.clear()
         yield from rows.batch(1)
 
     return run
@@ -168,9 +170,12 @@ def _merge_task(length: int, most: int):
     return run
 
 
-def pack(df: DataFrame, vocabulary: str = "byte_bpe_50k.json", length: int = LENGTH, windows: int = OPEN, end: int = END) -> DataFrame:
-    """Pieces ``doc_id, start, length, ids (binary, little-endian u32), doc_tokens, sequence_id, offset``."""
-    packed = written(text_rows(df).mapInArrow(_pack_task(vocabulary, length, windows, end), PIECE_SQL), "packed")
+def pack(df: DataFrame, vocabulary: str = "byte_bpe_50k.json", length: int = LENGTH, windows: int = OPEN, end: int = END, release: bool = False) -> DataFrame:
+    """Pieces ``doc_id, start, length, ids (binary, little-endian u32), doc_tokens, sequence_id, offset``.
+
+    ``release``: a worker drops its kept words after each task, for jobs whose other stages need the memory.
+    """
+    packed = written(text_rows(df).mapInArrow(_pack_task(vocabulary, length, windows, end, release), PIECE_SQL), "packed")
     # Only leftovers move: at most ``windows`` sequences of each partition.
     task = F.shiftright("sequence_id", 32)
     left = packed.filter("open").repartition(F.floor(task / MERGED)).sortWithinPartitions("sequence_id", "offset")
