@@ -19,6 +19,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import partial
 from itertools import combinations
 
 import numpy as np
@@ -27,6 +28,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from semisort_engine.llm import shingle_sets
 from semisort_engine.llm.common import fan_out, long_array, settled, text_rows
 from semisort_engine.llm.components import connected_components
 
@@ -371,15 +373,22 @@ def components(df: DataFrame) -> DataFrame:
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def keep_first(df: DataFrame, k: int = 5, tau: int = 12, check_tau: int = 25) -> DataFrame:
+def keep_first(df: DataFrame, k: int = 5) -> DataFrame:
     """``df`` without the documents that have a near copy with a smaller id; one document of each group stays.
 
-    Shingles of five words. Texts whose shingle sets are alike by 0.8 differ in 10 of 64 bits on average (deviation 3)
-    and in 19 of 128, so ``tau`` is 12 and 64 further bits settle each link: about four in five of such pairs link, and
-    98 % of those alike by 0.9. Rows that repeat an id count as one document; rows without an id stay.
+    Near copies are texts whose sets of five-word shingles have a Jaccard similarity of at least 0.8, tested on the whole
+    sets. Hamming distance can't find them all: at 0.8 it takes 19 of 64 bits to miss one pair in a thousand, and so many
+    make the pigeonhole search one of all pairs; candidates come from MinHash bands instead. Rows that repeat an id count
+    as one document; rows without an id stay.
     """
-    found = near_duplicates(df, k, tau, check_tau)
-    losers = found.filter("doc_id <> component_id").select("doc_id").distinct()
+    hashes = partial(shingle_hashes, k=k)
+    rows = text_rows(df).withColumn("th", F.xxhash64("text"))
+    found = settled(shingle_sets.sketches(rows, hashes))
+    label = F.coalesce("root", "node").alias("root")
+    named = found.select("doc_id", "node").join(shingle_sets.components(rows, found, hashes), "node", "left").select("doc_id", label)
+    named = settled(named)
+    names = named.groupBy("root").agg(F.min("doc_id").alias("component_id"))
+    losers = named.join(names, "root").filter("doc_id <> component_id").select("doc_id").distinct()
     kept = df.join(losers, "doc_id", "left_anti")
     repeated = df.groupBy("doc_id").agg(F.count("*").alias("n")).filter("n > 1 and doc_id is not null").limit(1).count()
     if not repeated:

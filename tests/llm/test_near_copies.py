@@ -151,3 +151,30 @@ def test_keep_first_keeps_clean_and_drops_copies(spark):
     ids = [r.doc_id for r in kept.collect()]
     assert sorted(i for i in ids if i is not None and i < 100) == list(range(40))
     assert not [i for i in ids if i is not None and i >= 100]
+
+
+def test_keep_first_links_by_the_jaccard_of_whole_sets(spark):
+    """Against all pairs: texts of 5 to 10 words and of 200, alike by 0.5 to 1."""
+    rng = random.Random(9)
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(6))
+    rows = []
+    for length in (5, 6, 7, 8, 9, 10, 14):
+        for _ in range(6):
+            w = [word() for _ in range(length)]
+            rows += [" ".join(w), " ".join([*w, word()]), " ".join([*w[:-1], word()])]
+    for _ in range(60):
+        w = [word() for _ in range(204)]
+        for likeness in (0.5, 0.7, 0.78, 0.8, 0.81, 0.85, 0.9):
+            # A tail of x new words leaves 200 - x of 200 shingles.
+            x = int(200 * (1 - likeness) / (1 + likeness))
+            rows.append(" ".join([*w[: 204 - x], *[word() for _ in range(x)]]))
+    rng.shuffle(rows)
+    sets = [frozenset(simhash.shingle_hashes(t, 5).tolist()) for t in rows]
+    holders = {}
+    for i, s in enumerate(sets):
+        for x in s:
+            holders.setdefault(x, []).append(i)
+    pairs = {(i, j) for h in holders.values() for i in h for j in h if i < j}
+    roots = union_find(len(rows), [(i, j) for i, j in pairs if 5 * len(sets[i] & sets[j]) >= 4 * len(sets[i] | sets[j])])
+    got = simhash.keep_first(spark.createDataFrame(list(enumerate(rows)), "doc_id bigint, text string"))
+    assert sorted(r.doc_id for r in got.collect()) == sorted(set(roots))
