@@ -378,20 +378,29 @@ def keep_first(df: DataFrame, k: int = 5) -> DataFrame:
 
     Near copies are texts whose sets of five-word shingles have a Jaccard similarity of at least 0.8, tested on the whole
     sets. Hamming distance can't find them all: at 0.8 it takes 19 of 64 bits to miss one pair in a thousand, and so many
-    make the pigeonhole search one of all pairs; candidates come from MinHash bands instead. Rows that repeat an id count
-    as one document; rows without an id stay.
+    make the pigeonhole search one of all pairs; candidates come from MinHash bands instead.
+
+    A row is known by its id and its text's hash: different texts that share an id are separate documents, and rows equal
+    in both are one (of those that differ in other columns the least stays). A null id comes after all others. Of a group
+    the row with the smallest id stays, of equal ids that with the smallest hash.
     """
-    hashes = partial(shingle_hashes, k=k)
+    hashes, th = partial(shingle_hashes, k=k), "text_hash_of_row"
     rows = text_rows(df).withColumn("th", F.xxhash64("text"))
     found = settled(shingle_sets.sketches(rows, hashes))
     label = F.coalesce("root", "node").alias("root")
-    named = found.select("doc_id", "node").join(shingle_sets.components(rows, found, hashes), "node", "left").select("doc_id", label)
+    named = found.select("doc_id", "th", "node").join(shingle_sets.components(rows, found, hashes), "node", "left").select("doc_id", "th", label)
     named = settled(named)
-    names = named.groupBy("root").agg(F.min("doc_id").alias("component_id"))
-    losers = named.join(names, "root").filter("doc_id <> component_id").select("doc_id").distinct()
-    kept = df.join(losers, "doc_id", "left_anti")
-    repeated = df.groupBy("doc_id").agg(F.count("*").alias("n")).filter("n > 1 and doc_id is not null").limit(1).count()
-    if not repeated:
-        return kept
-    named = kept.filter("doc_id is not null").dropDuplicates(["doc_id"])
-    return named.unionByName(kept.filter("doc_id is null"))
+    firsts = named.groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "th")).alias("first"))
+    stays = F.col("doc_id").eqNullSafe(F.col("first.doc_id")) & (F.col("th") == F.col("first.th"))
+    losers = named.join(firsts, "root").filter(~stays).select("doc_id", "th").distinct()
+    keyed = df.withColumn(th, F.xxhash64(F.coalesce("text", F.lit(""))))
+
+    def matched(left: DataFrame, keys: DataFrame, how: str) -> DataFrame:
+        return left.join(keys, (left[th] == keys.th) & left.doc_id.cast("bigint").eqNullSafe(keys.doc_id), how)
+
+    kept = matched(keyed, losers, "left_anti")
+    repeated = settled(found.groupBy("doc_id", "th").agg(F.count("*").alias("n")).filter("n > 1").select("doc_id", "th"))
+    if repeated.isEmpty():
+        return kept.select(*df.columns)
+    equal = matched(kept, repeated, "left_semi").groupBy("doc_id", th).agg(F.min(F.struct(*df.columns)).alias("row")).select("row.*")
+    return matched(kept, repeated, "left_anti").select(*df.columns).unionByName(equal)

@@ -178,3 +178,15 @@ def test_keep_first_links_by_the_jaccard_of_whole_sets(spark):
     roots = union_find(len(rows), [(i, j) for i, j in pairs if 5 * len(sets[i] & sets[j]) >= 4 * len(sets[i] | sets[j])])
     got = simhash.keep_first(spark.createDataFrame(list(enumerate(rows)), "doc_id bigint, text string"))
     assert sorted(r.doc_id for r in got.collect()) == sorted(set(roots))
+
+
+def test_keep_first_tells_rows_apart_by_id_and_text(spark):
+    """Texts that share an id are all kept; copies without an id go."""
+    rng = random.Random(12)
+    text = lambda: " ".join("".join(rng.choice("abcdefghij") for _ in range(6)) for _ in range(60))
+    a, b, c, d = (text() for _ in range(4))
+    shared = [(7, text(), "en") for _ in range(30)]
+    rows = [*shared, (1, a, "en"), (7, a, "en"), (None, b, "en"), (None, b, "fr"), (9, c, "fr"), (9, c, "en"), (9, c, "en"), (9, d, "en"), (None, d, "en"), (3, None, "en"), (4, "", "en")]
+    got = simhash.keep_first(spark.createDataFrame(rows, "doc_id bigint, text string, lang string")).collect()
+    want = [*shared, (1, a, "en"), (None, b, "en"), (9, c, "en"), (9, d, "en"), (3, None, "en")]
+    assert sorted(map(str, map(tuple, got))) == sorted(map(str, want))
