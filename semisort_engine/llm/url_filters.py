@@ -13,7 +13,7 @@ the entries of its bin. Categories of a capture are gathered by a partial aggreg
 Nulls: a capture with a null URL or fetch day matches nothing and is kept; log rows with a null in pattern, category or
 day are ignored. Several entries of one day: a removal wins. Equal entries count once. Hosts match without regard to
 case and port; a trailing dot is dropped. Rows with equal ids are separate captures of one id; their answers are joined
-on id and URL. Empty tables: no captures give no rows, no entries keep all. Other columns are ignored.
+on id, URL and day. Empty tables: no captures give no rows, no entries keep all. Other columns are ignored.
 """
 
 from __future__ import annotations
@@ -23,8 +23,6 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 BIN_DAYS = 64
-#: Path levels that a path pattern may have.
-PATH_LEVELS = 3
 #: Intervals that may be broadcast; a longer list is joined by shuffle.
 BROADCAST_ROWS = 500_000
 
@@ -63,14 +61,14 @@ def _bin(day: Column) -> Column:
     return F.floor(F.datediff(day, F.lit("1970-01-01")) / BIN_DAYS)
 
 
-def keys_of(url: Column) -> Column:
-    """Every host at or above the URL's, alone and with the beginnings of its path."""
+def keys_of(url: Column, levels: int) -> Column:
+    """Every host at or above the URL's, alone and with the beginnings of its path, to ``levels``: no pattern has more."""
     host = F.regexp_replace(F.regexp_replace(F.lower(F.regexp_extract(url, "^[a-zA-Z][a-zA-Z0-9+.-]*://(?:[^/?#@]*@)?([^/?#]*)", 1)), ":\\d*$", ""), "\\.$", "")
     labels = F.split(host, "\\.")
     hosts = F.transform(F.sequence(F.lit(1), F.size(labels)), lambda i: F.array_join(F.slice(labels, i, F.size(labels)), "."))
     parts = F.filter(F.split(F.regexp_extract(url, "^[a-zA-Z][a-zA-Z0-9+.-]*://[^/?#]*([^?#]*)", 1), "/"), lambda p: p != "")
     paths = F.transform(
-        F.when(F.size(parts) > 0, F.sequence(F.lit(1), F.least(F.size(parts), F.lit(PATH_LEVELS)))).otherwise(F.array().cast("array<int>")),
+        F.when(F.least(F.size(parts), F.lit(levels)) > 0, F.sequence(F.lit(1), F.least(F.size(parts), F.lit(levels)))).otherwise(F.array().cast("array<int>")),
         lambda i: F.lower(F.array_join(F.slice(parts, 1, i), "/")),
     )
     with_paths = F.flatten(F.transform(hosts, lambda h: F.transform(paths, lambda p: F.concat(h, F.lit("/"), p))))
@@ -81,17 +79,22 @@ def evaluate(captures: DataFrame, log: DataFrame) -> DataFrame:
     """``page_id, url, fetched, blocked, categories`` of each capture (``page_id, url, fetched``)."""
     captures = captures.select("page_id", "url", "fetched")
     spans = intervals(log)
-    n = spans.count()
+    about = spans.agg(F.count("*").alias("n"), F.max(F.size(F.split("key", "/")) - 1).alias("levels")).head()
+    n, levels = about.n, about.levels or 0
     last = captures.agg(F.max("fetched").alias("d")).head().d
     until = F.coalesce(F.date_sub("closes", 1), F.lit(last).cast("date"))
     binned = spans.filter(F.lit(last is not None)).withColumn("until", until).filter("until >= opens").withColumn("bin", F.explode(F.sequence(_bin(F.col("opens")), _bin(F.col("until")))))
     if n <= BROADCAST_ROWS:
         binned = F.broadcast(binned)
-    keyed = captures.select("page_id", "url", "fetched", F.explode_outer(keys_of(F.col("url"))).alias("key")).withColumn("bin", _bin(F.col("fetched")))
+    keyed = captures.select("page_id", "url", "fetched", F.explode_outer(keys_of(F.col("url"), levels)).alias("key")).withColumn("bin", _bin(F.col("fetched")))
     active = keyed.join(binned, ["key", "bin"], "left")
     listed = (F.col("opens") <= F.col("fetched")) & (F.col("closes").isNull() | (F.col("closes") > F.col("fetched")))
-    found = active.groupBy("page_id", "url", "fetched").agg(F.collect_set(F.when(listed, F.col("category"))).alias("c"))
-    return found.select("page_id", "url", "fetched", (F.size("c") > 0).alias("blocked"), F.array_join(F.array_sort("c"), ",").alias("categories"))
+    found = active.filter(listed).groupBy("page_id", "url", "fetched").agg(F.collect_set("category").alias("c"))
+    # Only captures that are listed come back, once for each different one; every capture has its answer.
+    found = found.select(F.col("page_id").alias("i"), F.col("url").alias("u"), F.col("fetched").alias("f"), "c")
+    same = F.col("page_id").eqNullSafe(F.col("i")) & (F.col("url") == F.col("u")) & (F.col("fetched") == F.col("f"))
+    answered = captures.join(found, same, "left").withColumn("c", F.coalesce("c", F.array().cast("array<string>")))
+    return answered.select("page_id", "url", "fetched", (F.size("c") > 0).alias("blocked"), F.array_join(F.array_sort("c"), ",").alias("categories"))
 
 
 def dated(pages: DataFrame) -> DataFrame:

@@ -126,6 +126,14 @@ def test_url_lists(spark):
     assert url_filters.evaluate(df.limit(0), log).count() == 0
 
 
+def test_url_lists_of_any_depth_and_repeated_captures(spark):
+    log = spark.createDataFrame([("2024-01-01", "add", "path", "a.org/1/2/3/4/5", "x")], "day string, action string, kind string, pattern string, category string").withColumn("day", F.to_date("day"))
+    rows = [(1, "http://a.org/1/2/3/4/5/6", "x"), (2, "http://a.org/1/2/3/4", ""), (1, "http://a.org/1/2/3/4/5/6", "x"), (None, "http://www.a.org/1/2/3/4/5", "x"), (3, None, ""), (3, None, "")]
+    df = spark.createDataFrame([(i, u) for i, u, _ in rows], "page_id bigint, url string").withColumn("fetched", F.to_date(F.lit("2024-05-01")))
+    got = [(r.page_id, r.url, r.categories) for r in url_filters.evaluate(df, log).collect()]
+    assert sorted(got, key=str) == sorted(rows, key=str)
+
+
 ARTICLE = "<p>Some long paragraph of text, with &amp; and &eacute;, that goes on for quite a while.</p>"
 
 
@@ -148,6 +156,18 @@ def test_main_text(html, want):
     assert html_text.main_text(html) == want
 
 
+def test_main_text_follows_the_ratios():
+    """Content beside a marked article stays, and a marked container of short linked lines goes."""
+    long = "A long paragraph that goes on and on, so that its ratio of text to tags is a high one. " * 3
+    links = "<article>" + "<p><a href=x><b>Go</b></a></p>" * 12 + "</article>"
+    paragraphs = f"<p>{long}</p>" * 8
+    assert html_text.main_text(f"<div>{paragraphs}</div>{links}") == " ".join([long.strip()] * 8)
+    beside = f"<article><p>{long * 9}</p></article><div><p>{long}</p></div>"
+    assert html_text.main_text(beside).endswith(long.strip() * 1) and len(html_text.main_text(beside)) > 9 * len(long)
+    small = f"<article><p>{long * 9}</p></article><article><p>{long * 2}</p></article>"
+    assert len(html_text.main_text(small)) > 10 * len(long)
+
+
 def test_main_text_of_given_pages(spark, medium):
     import html as h
     import re
