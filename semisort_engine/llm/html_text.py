@@ -2,11 +2,11 @@
 
 The standard library's parser streams tags and text. Block tags end a line; each line knows how many characters of text
 and how many tags it has, its text-to-tag ratio, and the containers it stands in. Ratios are smoothed along the page by
-a Gaussian and split into two clusters around a threshold (two means); lines above it are content. Content then decides
-between containers: lines under page furniture (menus, headers and footers, sidebars, notices, adverts, forms, reader
-comments) never count; of the containers marked as the article, those with most content are taken whole, so a short
-paragraph between long ones stays; a page without a marked article gives the stretch from its first to its last content
-line, furniture left out.
+a Gaussian and split into two clusters around a threshold (two means); lines above it are content, whatever stands round
+them. Lines under page furniture (menus, headers and footers, sidebars, notices, adverts, forms, reader comments) are
+left out before. Content is then extended: a container marked as an article that holds content is taken whole, so a
+short paragraph between long ones stays; without such a container so is all between the first and the last content
+line. A marked container without content is not taken.
 
 Character references are decoded, white space becomes one space, lines are joined by one space. Nulls: a null page is
 empty and its text too. Broken markup (tags that don't close, close twice or end the page) is read as far as it goes.
@@ -157,19 +157,12 @@ def main_text(html: str | None) -> str:
     ratio = np.array([len(x.text) / max(1, x.tags) for x in body])
     smooth = smoothed(ratio)
     content = smooth >= threshold(smooth)
-    weight: dict[int, int] = {}
-    for x, is_content in zip(body, content):
-        if x.article and is_content:
-            weight[x.article] = weight.get(x.article, 0) + len(x.text)
-    marked = sum(weight.values())
-    inside = sum(len(x.text) for x, c in zip(body, content) if c)
-    if any(x.article for x in body) and (not marked or marked * 2 >= inside):
-        # Teasers are far shorter than the article they stand beside.
-        most = max(weight.values(), default=0)
-        chosen = {a for a, w in weight.items() if w * 4 >= most} or {x.article for x in body if x.article}
-        return " ".join(x.text for x in body if x.article in chosen)
     at = np.flatnonzero(content)
-    return " ".join(x.text for x in body[at[0] : at[-1] + 1]) if len(at) else ""
+    chosen = {body[i].article for i in at} - {0}
+    loose = [i for i in at if not body[i].article]
+    reach = range(loose[0], loose[-1] + 1) if loose and not chosen else loose
+    taken = {*reach, *(i for i, x in enumerate(body) if x.article in chosen)}
+    return " ".join(body[i].text for i in sorted(taken))
 
 
 def extract(df: DataFrame) -> DataFrame:
