@@ -1,4 +1,7 @@
-"""Licence scans: which lines of a text are licence notices, and of which family.
+"""Licence scans: which lines and paragraphs of a text are licence notices, and of which family.
+
+Scanned are lines, and paragraphs (runs of several lines that aren't blank) as wholes, so that a wrapped notice is seen:
+it is one row, with its first line's number, in place of its lines. What is said of lines below holds for both.
 
 A line's features are the hashes of its single words and word pairs. A multinomial logistic regression, trained here in
 numpy, knows a class for each licence family and one for lines that are no notice. It is sparse: only features of
@@ -25,9 +28,11 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from semisort_engine.llm.common import text_rows
+from semisort_engine.llm.common import long_array, settled, text_rows
 
 SAMPLE_TEXTS, VARIANTS, CERTAIN, RESEMBLES = 400, 40, 0.5, 0.5
+#: How many times the pairs of its best line a wrapped notice shares with its template.
+WIDER = 1.25
 #: Training lines without any feature.
 BARE = 200
 #: Features in more than this share of other lines have no weight.
@@ -242,13 +247,15 @@ def scan(df: DataFrame, model: Model | None = None, id_col: str = "doc_id", text
     schema = T.StructType([T.StructField("feature", T.LongType()), T.StructField("w", T.ArrayType(T.DoubleType()))])
     # As many rows as the templates have features: a fixed, small table.
     table = df.sparkSession.createDataFrame([(int(f), [float(v) for v in w]) for f, w in zip(model.features, model.weights)], schema)
-    lines = docs.select("doc_id", F.xxhash64("text").alias("row"), F.posexplode_outer(F.split("text", "\n")).alias("line", "notice"))
+    cut = docs.select("doc_id", F.xxhash64("text").alias("row"), F.split("text", "\n").alias("lines"))
+    singles = cut.select("doc_id", "row", F.posexplode_outer("lines").alias("line", "notice")).withColumn("last", F.col("line"))
+    lines = singles.unionByName(wrapped(cut))
     # Words are a column of their own, and explodes are outer ones: else the arrays are worked out again for each word.
     scored = (
         lines.withColumn("words", words_of(F.col("notice")))
-        .select("doc_id", "row", "line", "notice", F.explode_outer(features_of(F.col("words"))).alias("feature"))
+        .select("doc_id", "row", "line", "last", "notice", F.explode_outer(features_of(F.col("words"))).alias("feature"))
         .join(F.broadcast(table), "feature")
-        .groupBy("doc_id", "row", "line", "notice")
+        .groupBy("doc_id", "row", "line", "last", "notice")
         .agg(*[F.sum(F.get("w", F.lit(c))).alias(f"s{c}") for c in range(len(names))])
     )
     logits = [(F.col(f"s{c}") + float(model.bias[c])) / model.temperature for c in range(len(names))]
@@ -260,20 +267,51 @@ def scan(df: DataFrame, model: Model | None = None, id_col: str = "doc_id", text
         scored.withColumn("chances", chances)
         .filter(F.get("chances", F.lit(0)) < 1 - CERTAIN)
         .withColumn("best", best)
-        .select("doc_id", "row", "line", "notice", F.get(F.array(*[F.lit(f) for f in model.families]), -F.col("best.i")).alias("family"), F.col("best.chance").alias("chance"))
+        .select("doc_id", "row", "line", "last", "notice", F.get(F.array(*[F.lit(f) for f in model.families]), -F.col("best.i")).alias("family"), F.col("best.chance").alias("chance"))
     )
     # The templates of the predicted family: at most a handful for each line.
     found = found.withColumn("words", words_of(F.col("notice"))).withColumn("pairs", F.array_distinct(pairs_of(F.col("words"))))
     near = found.join(F.broadcast(template_table(df)), "family", "left")
     shared = F.size(F.array_intersect("pairs", "template_pairs"))
-    resembles = shared / F.greatest(F.size("template_pairs"), F.lit(1))
-    picked = near.groupBy("doc_id", "row", "line", "notice", "family", "chance").agg(F.max(F.struct(resembles.alias("resemblance"), (-F.col("template")).alias("t"))).alias("m"))
+    resembles = shared / F.greatest(F.least(F.size("pairs"), F.size("template_pairs")), F.lit(1))
+    best_of = F.max(F.struct(resembles.alias("resemblance"), shared.alias("shared"), (-F.col("template")).alias("t"))).alias("m")
+    picked = near.groupBy("doc_id", "row", "line", "last", "notice", "family", "chance").agg(best_of)
     sure = (F.col("chance") >= CERTAIN) & (F.col("m.resemblance") >= RESEMBLES)
-    return picked.select(
-        "doc_id", "line", F.when(sure, F.col("family")).otherwise(UNKNOWN).alias("family"), "chance", (-F.col("m.t")).alias("template"), "m.resemblance", sure.alias("confirmed"), "notice"
+    picked = settled(picked.withColumn("confirmed", sure))
+    out = whole_notices(picked)
+    return out.select(
+        "doc_id", "line", F.when(F.col("confirmed"), F.col("family")).otherwise(UNKNOWN).alias("family"), "chance", (-F.col("m.t")).alias("template"), "m.resemblance", "confirmed", "notice"
     )
 
 
+def wrapped(cut: DataFrame) -> DataFrame:
+    """``doc_id, row, line, last, notice`` of paragraphs of several lines that share two word pairs with the templates."""
+    blank = lambda i: F.get("lines", i).rlike("^\\s*$")
+    places = F.sequence(F.lit(0), F.size("lines") - 1)
+    starts = F.filter(places, lambda i: ~blank(i) & F.coalesce(blank(i - 1), F.lit(True)))
+    ends = F.filter(places, lambda i: ~blank(i) & F.coalesce(blank(i + 1), F.lit(True)))
+    found = cut.withColumn("starts", starts).withColumn("ends", ends)
+    spans = F.filter(F.zip_with("starts", "ends", lambda a, b: F.struct(a.alias("a"), b.alias("b"))), lambda x: x.b > x.a)
+    found = found.select("doc_id", "row", "lines", F.explode_outer(spans).alias("x")).filter("x is not null")
+    found = found.select("doc_id", "row", F.col("x.a").alias("line"), F.col("x.b").alias("last"), F.array_join(F.slice("lines", F.col("x.a") + 1, F.col("x.b") - F.col("x.a") + 1), "\n").alias("notice"))
+    made = cut.sparkSession.createDataFrame([(t,) for ts in TEMPLATES.values() for t in ts], "notice string")
+    known = sorted({h for r in made.select(pairs_of(words_of(F.col("notice"))).alias("p")).collect() for h in r.p})
+    found = found.withColumn("words", words_of(F.col("notice")))
+    return found.filter(F.size(F.array_intersect(pairs_of(F.col("words")), long_array(known))) >= 2).drop("words")
+
+
+def whole_notices(picked: DataFrame) -> DataFrame:
+    """A paragraph stands for its lines when it is confirmed and shares clearly more (``WIDER``) with its template than
+    any one line of it with the same family's; else its lines stand for themselves."""
+    wide, single = picked.filter("last > line and confirmed"), picked.filter("last = line")
+    part = single.select(F.col("doc_id").alias("i"), F.col("row").alias("r"), F.col("line").alias("at"), F.col("family").alias("f"), F.col("m.shared").alias("s"))
+    inside = F.col("doc_id").eqNullSafe(F.col("i")) & (F.col("row") == F.col("r")) & F.col("at").between(F.col("line"), F.col("last")) & (F.col("f") == F.col("family"))
+    covered = wide.join(part, inside & (F.col("s") * WIDER > F.col("m.shared")), "left_anti")
+    over = covered.select(F.col("doc_id").alias("i"), F.col("row").alias("r"), F.col("line").alias("a"), F.col("last").alias("b"), F.col("family").alias("f"))
+    under = F.col("doc_id").eqNullSafe(F.col("i")) & (F.col("row") == F.col("r")) & F.col("line").between(F.col("a"), F.col("b")) & ((F.col("f") == F.col("family")) | ~F.col("confirmed"))
+    return covered.unionByName(single.join(over, under, "left_anti"))
+
+
 def licence_lines(df: DataFrame) -> DataFrame:
     """Rows of the query."""
     found = scan(df)

@@ -62,6 +62,18 @@ def test_licences(spark):
     assert licences.licence_lines(spark.createDataFrame([], "doc_id bigint, text string")).count() == 0
 
 
+def test_wrapped_licences(spark):
+    rng = random.Random(8)
+    prose = [" ".join(words(rng, 60)) for _ in range(150)]
+    gpl = next(t for t in licences.TEMPLATES["gpl"] if t.startswith("This program is free software")).split()
+    mit = next(t for t in licences.TEMPLATES["mit"] if t.startswith("Permission is hereby granted")).split()
+    wrap = lambda w: "\n".join(" * " + " ".join(w[i : i + 7]) for i in range(0, len(w), 7))
+    rows = [(1, f"{prose[0]}\n\n{wrap(gpl)}\n\n{prose[1]}"), (2, wrap(mit)), (3, f"{prose[2]}\n{prose[3]}\n\nReleased under the MIT License.")]
+    df = spark.createDataFrame(rows + [(100 + i, t) for i, t in enumerate(prose)], "doc_id bigint, text string")
+    got = sorted((r.doc_id, r.line, r.family) for r in licences.licence_lines(df).collect() if r.confirmed)
+    assert got == [(1, 2, "gpl"), (2, 0, "mit"), (3, 3, "mit")]
+
+
 def words(rng, n):
     return ["".join(rng.choice("abcdefghijk") for _ in range(5)) for _ in range(n)]
 
