@@ -296,7 +296,8 @@ def wrapped(cut: DataFrame) -> DataFrame:
     found = found.select("doc_id", "row", F.col("x.a").alias("line"), F.col("x.b").alias("last"), F.array_join(F.slice("lines", F.col("x.a") + 1, F.col("x.b") - F.col("x.a") + 1), "\n").alias("notice"))
     made = cut.sparkSession.createDataFrame([(t,) for ts in TEMPLATES.values() for t in ts], "notice string")
     known = sorted({h for r in made.select(pairs_of(words_of(F.col("notice"))).alias("p")).collect() for h in r.p})
-    found = found.withColumn("words", words_of(F.col("notice")))
+    # Out of an explode, else the filter is pushed down and works the words out again for each pair.
+    found = found.select("*", F.explode_outer(F.array(words_of(F.col("notice")))).alias("words"))
     return found.filter(F.size(F.array_intersect(pairs_of(F.col("words")), long_array(known))) >= 2).drop("words")
 
 
