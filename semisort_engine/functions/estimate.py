@@ -54,6 +54,12 @@ def default_range_bits(n: int, most: int = 20) -> int:
     return max(0, min(most, int(math.log2(max(1.0, n / (lg * lg))))))
 
 
+def planned_range_bits(n: int, partitions: int, most: int = 20) -> int:
+    """Ranges that a plan needs: 64 for each partition, so that cuts between them are even, 2^10 at least, and never
+    more than about n / log^2 n."""
+    return min(default_range_bits(n, most), max(10, 6 + math.ceil(math.log2(max(1, partitions)))))
+
+
 def expected_heavy_share(multiplicities: dict[int, int], p: float, delta: int, strict: bool = True) -> float:
     """Share of records whose key is heavy: keys of m records are sampled Poisson(m p) times.
 
@@ -70,7 +76,8 @@ def expected_heavy_share(multiplicities: dict[int, int], p: float, delta: int, s
 
 
 def register_sql(spark: SparkSession) -> None:
-    """``ss_size_bound(s, n, p, c)`` as a vectorized function and ``ss_plan_ranges(bits)`` as a table function."""
+    """``ss_size_bound(s, n, p, c)`` and the aggregate ``ss_mode(x)`` as vectorized functions, ``ss_plan_ranges(bits)``
+    and ``ss_zipf_weights(m)`` as table functions."""
 
     @F.pandas_udf("double")
     def ss_size_bound(s: pd.Series, n: pd.Series, p: pd.Series, c: pd.Series) -> pd.Series:
@@ -83,5 +90,20 @@ def register_sql(spark: SparkSession) -> None:
             for i in range(1 << bits):
                 yield i, i / (1 << bits), (i + 1) / (1 << bits)
 
+    @F.pandas_udf("string")
+    def ss_mode(x: pd.Series) -> str:
+        counts = x.value_counts()
+        return min(counts.index[counts == counts.max()]) if len(counts) else None
+
+    @F.udtf(returnType="i bigint, weight double, cumulative double")
+    class ZipfWeights:
+        def eval(self, m: int) -> Iterator[tuple[int, float, float]]:
+            total, sofar = sum(1 / i for i in range(1, m + 1)), 0.0
+            for i in range(1, m + 1):
+                sofar += 1 / i
+                yield i, 1 / i / total, sofar / total
+
+    spark.udf.register("ss_mode", ss_mode)
+    spark.udtf.register("ss_zipf_weights", ZipfWeights)
     spark.udf.register("ss_size_bound", ss_size_bound)
     spark.udtf.register("ss_plan_ranges", PlanRanges)

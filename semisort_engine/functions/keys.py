@@ -36,7 +36,8 @@ def hash_inputs(kind: T.DataType, col: Column) -> list[Column]:
     if isinstance(kind, T.StructType):
         return [col.isNull(), *(x for f in kind.fields for x in hash_inputs(f.dataType, col.getField(f.name)))]
     if isinstance(kind, T.ArrayType):
-        return [F.size(col), col]
+        # Element by element: a null inside an array has its place.
+        return [F.size(col), F.transform(col, lambda x: F.xxhash64(*hash_inputs(kind.elementType, x)))]
     return [col.isNull(), col]
 
 

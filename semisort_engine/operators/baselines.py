@@ -25,13 +25,72 @@ def unsigned(h: str = HASH):
     return F.col(h).bitwiseXOR(F.lit(-(1 << 63)).cast("bigint"))
 
 
+def digit_sort(h: np.ndarray, width: int = 64, bits: int = 8) -> tuple[np.ndarray, int]:
+    """Order of ``h`` (unsigned) by a top-down radix sort, and how many records its passes moved.
+
+    A pass deals the records of every bucket that still has several by their next digit, stably; buckets of one record,
+    or of one value, are done and aren't touched again.
+    """
+    order, moved = np.arange(len(h)), 0
+    bucket = np.zeros(len(h), np.int64)
+    open_ = np.arange(len(h) if len(h) > 1 else 0)
+    for shift in range(width - bits, -bits, -bits):
+        if not len(open_):
+            break
+        word = h[order[open_]]
+        digit = ((word >> np.uint64(max(shift, 0))) & np.uint64((1 << (bits + min(shift, 0))) - 1)).astype(np.int64)
+        # Buckets lie side by side in ascending order, so one stable deal serves them all.
+        dealt = np.argsort((bucket[open_] << bits) | digit, kind="stable")
+        order[open_] = order[open_][dealt]
+        moved += len(open_)
+        joined = ((bucket[open_] << bits) | digit)[dealt]
+        starts = np.concatenate(([True], joined[1:] != joined[:-1]))
+        label = np.cumsum(starts) - 1
+        sizes = np.bincount(label)
+        bucket[open_] = label
+        open_ = open_[sizes[label] > 1]
+        if len(open_):
+            # A bucket of one value has nothing left to sort.
+            word, label = h[order[open_]], bucket[open_]
+            firsts = np.flatnonzero(np.concatenate(([True], label[1:] != label[:-1])))
+            runs = np.cumsum(np.concatenate(([True], label[1:] != label[:-1]))) - 1
+            mixed = np.maximum.reduceat(word, firsts) != np.minimum.reduceat(word, firsts)
+            open_ = open_[mixed[runs]]
+    return order, moved
+
+
 def radix_sort(df: DataFrame, bits_per_pass: int = 8, width: int = 64) -> tuple[DataFrame, int]:
-    """Top-down: digit by digit from the top. The first digit deals records to partitions, deeper ones are settled
-    inside; gives the sorted frame and the passes, each of which touches every record."""
+    """Top-down radix sort by digits of ``bits_per_pass`` bits. The first digit deals records to partitions, where the
+    others are sorted digit by digit inside ever smaller buckets. Gives the sorted frame and the most passes a record
+    can take."""
     passes = -(-width // bits_per_pass)
-    digits = [F.shiftrightunsigned(HASH, max(0, width - bits_per_pass * (i + 1))).bitwiseAND(F.lit((1 << bits_per_pass) - 1).cast("bigint")) for i in range(passes)]
     parts = 1 << bits_per_pass
-    return df.repartitionById(parts, digits[0].cast("int")).sortWithinPartitions(*digits), passes
+    top = F.shiftrightunsigned(HASH, width - bits_per_pass).bitwiseAND(F.lit(parts - 1).cast("bigint")).cast("int")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = list(batches)
+        if held:
+            table = pa.Table.from_batches(held)
+            order, _ = digit_sort(table.column(HASH).to_numpy().view("u8"), width - bits_per_pass, bits_per_pass)
+            yield from table.take(pa.array(order)).combine_chunks().to_batches(max_chunksize=65_536)
+
+    return df.repartitionById(parts, top).mapInArrow(run, df.schema), passes
+
+
+def radix_moves(df: DataFrame, bits_per_pass: int = 8, width: int = 64) -> DataFrame:
+    """``moved``: how many records the passes of the top-down radix sort move, the first deal included."""
+    parts = 1 << bits_per_pass
+    top = F.shiftrightunsigned(HASH, width - bits_per_pass).bitwiseAND(F.lit(parts - 1).cast("bigint")).cast("int")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = list(batches)
+        if held:
+            h = pa.Table.from_batches(held).column(HASH).to_numpy().view("u8")
+            _, moved = digit_sort(h, width - bits_per_pass, bits_per_pass)
+            yield pa.RecordBatch.from_pydict({"moved": pa.array([moved + len(h)], pa.int64())})
+
+    dealt = df.select(HASH).repartitionById(parts, top)
+    return dealt.mapInArrow(run, "moved bigint").agg(F.coalesce(F.sum("moved"), F.lit(0)).alias("moved"))
 
 
 def global_sort(df: DataFrame) -> DataFrame:

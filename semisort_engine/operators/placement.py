@@ -31,6 +31,11 @@ def probe_slots(rows: DataFrame) -> DataFrame:
     return out.drop("lap", "at", "i", "end")
 
 
+def place_in_block(block: str, rid: str) -> Column:
+    """A record's place among its block's, from 0."""
+    return F.row_number().over(W.partitionBy(block).orderBy(rid)) - 1
+
+
 def clusters(placed: DataFrame) -> DataFrame:
     """``bucket, first_slot, length``: runs of occupied slots (a run over the wrap counts as two)."""
     order = W.partitionBy("bucket").orderBy("slot")

@@ -10,19 +10,30 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from semisort_engine.functions.estimate import auto_probability
 from semisort_engine.functions.keys import HASH, key_hash, validate_keys
-from semisort_engine.operators.semisort import SemisortOptions, SemisortResult, exchange, make_plan, route, semisort
+from semisort_engine.operators.semisort import HASH2, SemisortOptions, even_target, make_plan, route, second_hash, semisort, slice_of
+from semisort_engine.plans.sampling import draw_sample
 
 
 def semisort_agg(df: DataFrame, keys: list[str], *aggs: Column, opts: SemisortOptions | None = None) -> DataFrame:
-    """Aggregates over semisorted rows: rows of a light key are in one partition, so grouping by partition and key needs
-    no further exchange; heavy keys are first spread over their partitions, which then need only be merged.
+    """Aggregates by a semisort plan. Rows of light keys move once, to as many even partitions as the plan has for them,
+    and are grouped there without a further exchange. Rows of heavy keys don't move: they are combined where they are
+    read, and only what each task has combined of each heavy key is exchanged and merged.
 
-    For aggregates that Spark can combine before the exchange ``hash_agg`` moves less.
+    For aggregates that Spark can combine well before the exchange ``hash_agg`` moves less.
     """
-    opts = replace(opts or SemisortOptions(), keep_internal=True, target_rows=1 << 62)
-    rows = semisort(df, keys, opts).df
-    return rows.groupBy("_ss_part", *keys).agg(*aggs).drop("_ss_part")
+    validate_keys(df, keys)
+    opts = opts or SemisortOptions()
+    hashed = df.withColumn(HASH, key_hash(df, keys, opts.hash_mode, opts.seed))
+    plan, _ = make_plan(hashed, keys, df.count(), opts, opts.seed)
+    routed = route(hashed, keys, plan, opts, with_bucket=True).select(*df.columns, "_ss_kind")
+    # Spark's own hash partitioning serves as the ranges of the light keys: it knows that equal keys then share a partition.
+    light = routed.filter("_ss_kind = 'light'").drop("_ss_kind").repartition(plan.partitions - plan.first_light, *keys)
+    out = light.groupBy(*keys).agg(*aggs)
+    if not plan.heavy:
+        return out
+    return out.union(routed.filter("_ss_kind = 'heavy'").groupBy(*keys).agg(*aggs))
 
 
 def hash_agg(df: DataFrame, keys: list[str], *aggs: Column) -> DataFrame:
@@ -30,91 +41,172 @@ def hash_agg(df: DataFrame, keys: list[str], *aggs: Column) -> DataFrame:
     return df.groupBy(*keys).agg(*aggs)
 
 
-def _slices(left: DataFrame, keys: list[str], target_rows: int) -> tuple[SemisortOptions, DataFrame]:
-    opts = SemisortOptions(keep_internal=True, target_rows=target_rows)
-    return opts, left.withColumn(HASH, key_hash(left, keys))
+def _sampled(df: DataFrame, keys: list[str], n: int, opts: SemisortOptions) -> tuple[DataFrame, float]:
+    """``h, h2, rows``: estimated rows of the hashes that are heavy in a sample; null keys, which join with nothing,
+    aside. The sampling chance bounds their number."""
+    p = auto_probability(n, opts.delta)
+    known = df.dropna(subset=keys).select(key_hash(df, keys).alias("h"), second_hash(df, keys, opts).alias("h2"))
+    counts = draw_sample(known, p).groupBy("h", "h2").agg(F.count("*").alias("s"))
+    return counts.filter(F.col("s") > opts.delta).select("h", "h2", (F.col("s") / p).alias("rows")), p
 
 
-def semisort_join(left: DataFrame, right: DataFrame, keys: list[str], how: str = "inner", target_rows: int = 1_000_000) -> DataFrame:
-    """Joins two frames on ``keys`` (same names and types; nulls never match) by one plan from samples of the left side.
+def _join_slices(left: DataFrame, right: DataFrame, keys: list[str], target: int | None, opts: SemisortOptions) -> list[tuple[int, int, int, int]]:
+    """(hash, second hash, slices of the left, slices of the right) of the keys that are more than a partition on a side.
 
-    Light keys of both sides go to the same partition. A heavy key's left rows are dealt over its partitions and the
-    right rows of that key go to each of them, so no task holds a whole heavy key. That is right for every kind that
-    preserves at most the left side; ``right`` swaps the sides, and ``full`` adds the right rows that match nothing.
+    There are at most as many as partitions, so they fit a broadcast.
+    """
+    n_left, n_right = left.count(), right.count()
+    most = target or even_target(left, max(n_left, n_right))
+    a, b = (_sampled(df, keys, n, opts)[0] for df, n in ((left, n_left), (right, n_right)))
+    both = a.select("h", "h2", F.col("rows").alias("l"), F.lit(0.0).alias("r")).union(b.select("h", "h2", F.lit(0.0), F.col("rows")))
+    both = both.filter((F.col("l") > most) | (F.col("r") > most)).groupBy("h", "h2").agg(F.sum("l").alias("l"), F.sum("r").alias("r"))
+    wide = lambda c: F.greatest(F.ceil(F.col(c) / most), F.lit(1)).cast("int")
+    return [tuple(r) for r in both.select("h", "h2", wide("l"), wide("r")).collect()]
+
+
+def _to_cells(df: DataFrame, keys: list[str], slices: list[tuple[int, int, int, int]], is_left: bool, spread_nulls: int, opts: SemisortOptions) -> DataFrame:
+    """Adds ``_ss_cell``, which joins beside the keys, and ``_ss_l`` or ``_ss_r``: is the key sliced on the other side?
+
+    A sliced key has a cell for each slice of the left and each of the right; a row is in the cells of its slice. Rows
+    with a null key match nothing and are dealt evenly.
+    """
+    mark = "_ss_l" if is_left else "_ss_r"
+    no_match = F.lit(False)
+    for k in keys:
+        no_match = no_match | F.col(k).isNull()
+    rows = df.select("*", slice_of(df, opts).alias("_ss_turn"))
+    alone = F.when(no_match, F.pmod("_ss_turn", F.lit(spread_nulls)).cast("int")).otherwise(0)
+    if not slices:
+        return rows.select(*df.columns, alone.alias("_ss_cell"), F.lit(False).alias(mark))
+    table = F.broadcast(df.sparkSession.createDataFrame(slices, "_ss_hh bigint, _ss_hh2 bigint, _ss_a int, _ss_b int"))
+    tagged = rows.select("*", key_hash(df, keys).alias(HASH), second_hash(df, keys, opts).alias(HASH2))
+    joined = tagged.join(table, (F.col(HASH) == F.col("_ss_hh")) & (F.col(HASH2) == F.col("_ss_hh2")), "left")
+    mine, other = ("_ss_a", "_ss_b") if is_left else ("_ss_b", "_ss_a")
+    at = F.pmod("_ss_turn", F.col(mine)).cast("int")
+    others = F.sequence(F.lit(0), F.col(other) - 1)
+    cell = (lambda x: at * F.col("_ss_b") + x) if is_left else (lambda x: x * F.col("_ss_b") + at)
+    cells = F.when(F.col("_ss_hh").isNull() | no_match, F.array(alone)).otherwise(F.transform(others, cell))
+    return joined.select(*df.columns, F.explode(cells).alias("_ss_cell"), F.coalesce(F.col(other) > 1, F.lit(False)).alias(mark))
+
+
+def semisort_join(left: DataFrame, right: DataFrame, keys: list[str], how: str = "inner", target_rows: int | None = None) -> DataFrame:
+    """Joins two frames on ``keys`` (same names and types; nulls never match) by one plan from samples of both sides and
+    one exchange a side.
+
+    A key with more rows than a partition on one side is cut there into slices, and its rows of the other side go to each
+    slice; with too many on both, to a grid of slices. No task holds a whole heavy key of either side. Where a key is
+    sliced on one side it surely has rows there, so rows of the other side that miss it in some cell are no unmatched
+    rows, and all outer kinds come out of the same plan. Semi and anti joins need the right side's distinct keys only.
     """
     validate_keys(left, keys)
     validate_keys(right, keys)
-    if how == "right":
-        out = semisort_join(right, left, keys, "left", target_rows)
-        return out.select(*keys, *[c for c in left.columns if c not in keys], *[c for c in right.columns if c not in keys])
-    if how == "full":
-        some = semisort_join(left, right, keys, "left", target_rows)
-        rest = semisort_join(right, left, keys, "anti", target_rows)
-        return some.unionByName(rest, allowMissingColumns=True)
-    opts, hashed = _slices(left, keys, target_rows)
-    plan, heavy, _ = make_plan(hashed, keys, left.count(), opts, 0)
-    there = right.withColumn(HASH, key_hash(right, keys))
-    l_rows = exchange(route(hashed, keys, plan, heavy, opts), plan.partitions)
-    r_routed = route(there, keys, plan, heavy, opts)
-    if plan.heavy and any(b.part_width > 1 for b in plan.heavy):
-        widths = F.broadcast(heavy.select(F.col("_ss_hb").alias("_ss_bucket"), F.col("_ss_hlo").alias("_ss_lo"), F.col("_ss_hwide").alias("_ss_width")))
-        r_routed = r_routed.join(widths, "_ss_bucket", "left")
-        places = F.when(F.col("_ss_lo").isNotNull(), F.sequence(F.col("_ss_lo"), F.col("_ss_lo") + F.col("_ss_width") - 1)).otherwise(F.array("_ss_part"))
-        r_routed = r_routed.withColumn("_ss_part", F.explode(places)).drop("_ss_lo", "_ss_width")
-    r_rows = exchange(r_routed, plan.partitions)
-    kind = {"inner": "inner", "left": "left", "semi": "left_semi", "anti": "left_anti"}[how]
-    r_side = r_rows.select("_ss_part", *right.columns)
-    out = l_rows.select("_ss_part", *left.columns).join(r_side, ["_ss_part", *keys], kind)
-    return out.drop("_ss_part")
+    opts = SemisortOptions()
+    kind = {"inner": "inner", "left": "left", "right": "right", "full": "full", "semi": "left_semi", "anti": "left_anti"}[how]
+    if how in ("semi", "anti"):
+        right = right.select(*keys).dropna().distinct()
+    slices = _join_slices(left, right, keys, target_rows, opts)
+    spread = left.sparkSession.conf.get("spark.sql.shuffle.partitions")
+    l_rows, r_rows = (_to_cells(df, keys, slices, i == 0, 2 * int(spread), opts) for i, df in enumerate((left, right)))
+    joined = l_rows.join(r_rows, ["_ss_cell", *keys], kind)
+    if how in ("left", "full"):
+        joined = joined.filter(F.col("_ss_r").isNotNull() | ~F.coalesce("_ss_l", F.lit(False)))
+    if how in ("right", "full"):
+        joined = joined.filter(F.col("_ss_l").isNotNull() | ~F.coalesce("_ss_r", F.lit(False)))
+    others = [] if how in ("semi", "anti") else [c for c in right.columns if c not in keys]
+    return joined.select(*keys, *[c for c in left.columns if c not in keys], *others)
 
 
 def semisort_apply(df: DataFrame, keys: list[str], fn: Callable[[pd.DataFrame], pd.DataFrame], schema: str, opts: SemisortOptions | None = None, mergeable: bool = False) -> DataFrame:
     """``fn`` on each group of equal keys, streamed over a semisorted partition.
 
-    A group is handed over whole and must fit a task; ``mergeable`` allows functions that may see a heavy key in several
-    slices and whose results the caller merges.
+    A group is handed over whole and must fit a task, so a heavy key has a partition of its own; light keys share many
+    partitions. ``mergeable`` allows functions that may see a heavy key in several slices and whose results the caller
+    merges.
     """
-    opts = replace(opts or SemisortOptions(), keep_internal=True, target_rows=(opts or SemisortOptions()).target_rows if mergeable else 1 << 62)
-    rows = semisort(df, keys, opts).df.select(*df.columns)
+    rows = semisort(df, keys, replace(opts or SemisortOptions(), slices=mergeable)).df
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        held: pd.DataFrame | None = None
+        held: list[pd.DataFrame] = []
         for batch in batches:
-            batch = batch if held is None else pd.concat([held, batch], ignore_index=True)
             if not len(batch):
                 continue
             changes = (batch[keys].ne(batch[keys].shift()) & ~(batch[keys].isna() & batch[keys].shift().isna())).any(axis=1)
             run_id = changes.cumsum()
-            last = run_id.iloc[-1]
-            for _, group in batch[run_id != last].groupby(run_id[run_id != last], sort=False):
-                yield fn(group)
-            held = batch[run_id == last]
-        if held is not None and len(held):
-            yield fn(held)
+            # The last group may go on in the next batch; a group over many batches is put together once.
+            goes_on = bool(held) and _same_key(held[-1], batch, keys)
+            for _, group in batch.groupby(run_id, sort=False):
+                if held and not goes_on:
+                    yield fn(pd.concat(held, ignore_index=True))
+                    held = []
+                held.append(group)
+                goes_on = False
+        if held:
+            yield fn(pd.concat(held, ignore_index=True))
 
     return rows.mapInPandas(run, schema)
 
 
+def _same_key(a: pd.DataFrame, b: pd.DataFrame, keys: list[str]) -> bool:
+    x, y = a[keys].iloc[-1], b[keys].iloc[0]
+    return bool(((x == y) | (x.isna() & y.isna())).all())
+
+
 def map_reduce(df: DataFrame, mapper: Callable[[DataFrame], DataFrame], keys: list[str], *aggs: Column) -> DataFrame:
     """``mapper`` makes key rows, which are brought together and reduced; sums are combined before they move."""
     return hash_agg(mapper(df), keys, *aggs)
 
 
+def map_reduce_groups(
+    df: DataFrame,
+    mapper: Callable[[DataFrame], DataFrame],
+    keys: list[str],
+    reducer: Callable[[pd.DataFrame], pd.DataFrame],
+    schema: str,
+    combiner: Callable[[pd.DataFrame], pd.DataFrame] | None = None,
+) -> DataFrame:
+    """``mapper`` makes key rows, a semisort makes their groups contiguous, and ``reducer`` takes each whole group.
+
+    ``combiner`` (of the same columns in and out) first reduces the groups inside each batch, so that a hot key doesn't
+    move, or meet the reducer, row by row.
+    """
+    rows = mapper(df)
+    if combiner:
+        names = list(rows.columns)
+
+        def combine(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+            for batch in batches:
+                parts = [combiner(g) for _, g in batch.groupby(keys, sort=False, dropna=False)]
+                if parts:
+                    yield pd.concat(parts, ignore_index=True)[names]
+
+        rows = rows.mapInPandas(combine, rows.schema)
+    return semisort_apply(rows, keys, reducer, schema)
+
+
 def semisort_distinct(df: DataFrame, keys: list[str]) -> DataFrame:
-    """One row for each key: the first of each run. A key's slices are merged by a final distinct of few rows."""
-    opts = SemisortOptions(keep_internal=True)
-    rows = semisort(df.select(*keys), keys, opts).df
-    return rows.groupBy("_ss_part", *keys).agg(F.lit(1)).select(*keys).distinct()
+    """One row for each key: the first of each run, found where its rows meet; heavy keys are combined before they move."""
+    return semisort_agg(df.select(*keys), keys, F.count("*").alias("_n")).drop("_n")
 
 
 def semisort_setop(a: DataFrame, b: DataFrame, kind: str) -> DataFrame:
-    """``intersect``, ``except`` or ``union`` of distinct rows: both inputs tagged, semisorted together, and each run's
-    tags tested."""
+    """``intersect``, ``except`` or ``union`` of distinct rows, and with ``_all`` of rows with their repeats: both inputs
+    tagged, semisorted together, and each run's tags counted."""
     cols = a.columns
     both = a.select(*cols, F.lit(1).alias("in_a"), F.lit(0).alias("in_b")).union(b.select(*cols, F.lit(0), F.lit(1)))
-    seen = semisort_agg(both, cols, F.max("in_a").alias("x"), F.max("in_b").alias("y"))
-    test = {"intersect": (F.col("x") == 1) & (F.col("y") == 1), "except": (F.col("x") == 1) & (F.col("y") == 0), "union": F.lit(True)}[kind]
-    return seen.filter(test).select(*cols)
+    seen = semisort_agg(both, cols, F.sum("in_a").alias("x"), F.sum("in_b").alias("y"))
+    x, y = F.col("x"), F.col("y")
+    copies = {
+        "intersect": F.when((x > 0) & (y > 0), 1).otherwise(0),
+        "except": F.when((x > 0) & (y == 0), 1).otherwise(0),
+        "union": F.lit(1),
+        "intersect_all": F.least(x, y),
+        "except_all": F.greatest(x - y, F.lit(0)),
+        "union_all": x + y,
+    }[kind]
+    if kind.endswith("_all"):
+        seen = seen.filter(copies > 0).withColumn("_n", F.explode(F.sequence(F.lit(1).cast("bigint"), copies)))
+        return seen.select(*cols)
+    return seen.filter(copies > 0).select(*cols)
 
 
 def gather(df: DataFrame, keys: list[str], value: str) -> DataFrame:
@@ -148,11 +240,30 @@ def as_of_join(left: DataFrame, right: DataFrame, key: str, left_time: str, righ
     return seen.select(*left.columns, f"last_{value}")
 
 
+def interval_join(a: DataFrame, b: DataFrame, key: str, time: str, seconds: int) -> DataFrame:
+    """Pairs of ``key`` with ``b``'s time from ``a``'s on, at most ``seconds`` later: both meet by key and bins of that
+    length, ``a`` in its own and the next, so a key with many rows is cut by time. Columns of ``b`` get the prefix ``b_``."""
+    bin_of = lambda c: F.floor(F.unix_timestamp(F.col(c).cast("timestamp")) / seconds)
+    left = a.withColumn("_bin", F.explode(F.array(bin_of(time), bin_of(time) + 1)))
+    right = b.select(F.col(key), *[F.col(c).alias(f"b_{c}") for c in b.columns if c != key]).withColumn("_bin", bin_of(f"b_{time}"))
+    gap = F.col(f"b_{time}").cast("timestamp").cast("double") - F.col(time).cast("timestamp").cast("double")
+    return left.join(right, [key, "_bin"]).filter((gap >= 0) & (gap <= seconds)).drop("_bin")
+
+
+#: Rows of the smaller side of a product.
+PRODUCT_ROWS = 10_000
+
+
+def product(a: DataFrame, b: DataFrame, condition: Column | None = None, most: int = PRODUCT_ROWS) -> DataFrame:
+    """All pairs of ``a`` with a small table ``b``, or those of them that meet ``condition``; refused when ``b`` is not small."""
+    n = b.count()
+    if n > most:
+        raise ValueError(f"the smaller side of a product has {n} rows, over {most}")
+    side = F.broadcast(b)
+    return a.crossJoin(side) if condition is None else a.join(side, condition)
+
+
 def range_join(points: DataFrame, spans: DataFrame, at: str, lo: str, hi: str, width: float) -> DataFrame:
     """Points inside half-open spans: both are cut into bins of ``width`` and meet by bin, then by exact bounds."""
     binned = spans.withColumn("_bin", F.explode(F.sequence(F.floor(F.col(lo) / width), F.floor((F.col(hi)) / width))))
     return points.withColumn("_bin", F.floor(F.col(at) / width)).join(binned, "_bin").filter((F.col(at) >= F.col(lo)) & (F.col(at) < F.col(hi))).drop("_bin")
-
-
-def result_rows(result: SemisortResult) -> DataFrame:
-    return result.df

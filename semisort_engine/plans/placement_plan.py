@@ -1,8 +1,8 @@
 """The placement plan: which bucket and which partitions a record goes to, made from sample counts alone.
 
-Heavy keys each own a bucket and, when large, several partitions. Light keys share buckets that are equal ranges of the
-hash; ranges with few samples are merged with their neighbours. The plan's size depends on the number of buckets, which
-options bound, not on the data.
+Heavy keys each own a bucket and, when large, several partitions; small heavy keys share partitions. Light keys share
+buckets that are equal ranges of the hash; ranges with few samples are merged with their neighbours. The plan's size
+depends on the number of buckets, which options bound, not on the data.
 """
 
 from __future__ import annotations
@@ -15,6 +15,7 @@ from pyspark.sql import functions as F
 
 from semisort_engine.functions.estimate import capacity, size_bound
 from semisort_engine.functions.keys import range_index
+from semisort_engine.session import settled
 
 PLAN_SCHEMA = (
     "bucket int, kind string, h_lo bigint, h_hi bigint, s bigint, upper double, capacity bigint, slot_offset bigint, part_lo int, part_width int"
@@ -45,6 +46,11 @@ class PlacementPlan:
     #: Light bucket of each hash range.
     range_bucket: np.ndarray
     partitions: int
+    #: Partitions below this one hold a single heavy key each, those below the next several, the others light ones.
+    first_shared: int = 0
+    first_light: int = 0
+    #: Second hash of each heavy key, by its first: what admits a record to the heavy bucket.
+    second: dict[int, int] | None = None
 
     @property
     def heavy(self) -> list[Bucket]:
@@ -98,8 +104,10 @@ def build_plan(
     c: float = 1.25,
     pow2: bool = True,
     target_rows: int = 1_000_000,
+    slices: bool = True,
 ) -> PlacementPlan:
-    """``heavy``: (hash, samples); ``range_counts``: light samples of each of the 2^bits ranges."""
+    """``heavy``: (hash, samples); ``range_counts``: light samples of each of the 2^bits ranges. A partition is planned
+    for at most ``target_rows``. Without ``slices`` a heavy key has one partition, however large it is."""
     buckets: list[Bucket] = []
     offset = part = 0
 
@@ -110,10 +118,20 @@ def build_plan(
         buckets.append(Bucket(len(buckets), kind, lo, hi, int(s), upper, slots, offset, part_lo, part_width))
         offset += slots
 
+    places: dict[int, tuple[int, int]] = {}
     for h, s in sorted(heavy):
-        wide = max(1, int(np.ceil(s / p / target_rows)))
-        add("heavy", h, h, s, part, wide)
-        part += wide
+        if s / p > target_rows:
+            wide = int(np.ceil(s / p / target_rows)) if slices else 1
+            places[h], part = (part, wide), part + wide
+    first_shared, filled = part, 0.0
+    for h, s in sorted(heavy):
+        if h not in places:
+            if filled and filled + s / p > target_rows:
+                part, filled = part + 1, 0.0
+            places[h], filled = (part, 1), filled + s / p
+        add("heavy", h, h, s, *places[h])
+    part += bool(filled)
+    first_light = part
     of_range = merge_small(range_counts, delta) if merge else np.arange(len(range_counts), dtype=np.int32)
     sums = np.bincount(of_range, weights=range_counts).astype(np.int64)
     first = np.concatenate(([0], np.flatnonzero(np.diff(of_range)) + 1))
@@ -128,19 +146,29 @@ def build_plan(
     signed = lambda v: v - (1 << 64) if v >= 1 << 63 else v
     for b in buckets:
         b.h_lo, b.h_hi = signed(b.h_lo), signed(b.h_hi)
-    return PlacementPlan(n, p, bits, width, buckets, of_range + base, part + 1)
+    return PlacementPlan(n, p, bits, width, buckets, of_range + base, part + 1, first_shared, first_light)
 
 
 def plan_from_counts(counts: DataFrame, n: int, p: float, bits: int, width: int = 64, delta: int = 16, strict: bool = True, split: bool = True, max_heavy: int = 1 << 20, **more) -> PlacementPlan:
-    """Plans from ``h, s``. What comes to the driver is bounded: 2^bits range sums and at most ``max_heavy`` hashes;
-    beyond that number the least frequent heavy hashes are demoted to light, which is always correct."""
+    """Plans from ``h, s`` and, if there, ``h2``. What comes to the driver is bounded: 2^bits range sums and at most
+    ``max_heavy`` hashes; beyond that number the least frequent heavy hashes are demoted to light, which is always correct.
+
+    A sample of n p records has at most n p / delta heavy hashes. Where that keeps the limit, one job gives all.
+    """
     is_heavy = (F.col("s") > delta if strict else F.col("s") >= delta) if split else F.lit(False)
-    heavy = [(r.h, r.s) for r in counts.filter(is_heavy).orderBy(F.desc("s"), "h").limit(max_heavy).collect()]
-    floor = min((s for _, s in heavy), default=0)
-    demoted = counts.filter(~is_heavy) if len(heavy) < max_heavy else counts.filter(~is_heavy | (F.col("s") <= floor))
-    if len(heavy) >= max_heavy:
-        heavy = [(h, s) for h, s in heavy if s > floor]
+    range_id = range_index(F.col("h"), bits, width).alias("i")
+    counts = counts if "h2" in counts.columns else counts.withColumn("h2", F.lit(0).cast("bigint"))
     ranges = np.zeros(1 << bits, np.int64)
-    for r in demoted.groupBy(range_index(F.col("h"), bits, width).alias("i")).agg(F.sum("s").alias("s")).collect():
-        ranges[r.i] = r.s
-    return build_plan(heavy, ranges, n, p, bits, width, delta, **more)
+    if 2 * n * p / max(delta, 1) > max_heavy:
+        counts = settled(counts)
+        top = counts.filter(is_heavy).orderBy(F.desc("s"), "h").limit(max_heavy).collect()
+        floor = min((r.s for r in top), default=0) if len(top) == max_heavy else -1
+        is_heavy = is_heavy & (F.col("s") > floor)
+    heavy: dict[int, tuple[int, int]] = {}
+    found = counts.groupBy(range_id).agg(F.sum(F.when(~is_heavy, F.col("s"))).alias("s"), F.collect_list(F.when(is_heavy, F.struct("h", "s", "h2"))).alias("heavy"))
+    for r in found.collect():
+        ranges[r.i] = r.s or 0
+        heavy |= {x.h: (x.s, x.h2) for x in r.heavy}
+    plan = build_plan([(h, s) for h, (s, _) in heavy.items()], ranges, n, p, bits, width, delta, **more)
+    plan.second = {h: h2 for h, (_, h2) in heavy.items()}
+    return plan

@@ -5,6 +5,7 @@ from __future__ import annotations
 
 import math
 from collections.abc import Callable
+from functools import reduce
 
 import numpy as np
 import pandas as pd
@@ -136,9 +137,14 @@ def size_bound_grid(spark, d):
     return _over_n(spark, lambda n: estimate.size_bound(F.col("s"), n, P16))
 
 
-@query(f"SELECT s::BIGINT AS s, n::BIGINT AS n, round(s::DOUBLE, 4) AS v FROM ({GRID})")
+@query(f"SELECT s::BIGINT AS s, n::BIGINT AS n, round(x / 16 - sqrt(2 * a * x / 16), 4) AS v FROM (SELECT s, n, 1.25::DOUBLE * ln(n) AS a, 100000.0::DOUBLE + 37 * s AS x FROM ({GRID}))")
 def size_bound_inverse_grid(spark, d):
-    # the inverse undoes the bound: rounding to 4 digits hides the last bits
+    return _over_n(spark, lambda n: estimate.size_bound_inverse(F.lit(100000.0) + 37 * F.col("s"), n, P16))
+
+
+@query(f"SELECT s::BIGINT AS s, n::BIGINT AS n, round(s::DOUBLE, 4) AS v FROM ({GRID})")
+def size_bound_undone_grid(spark, d):
+    # rounding to 4 digits hides the last bits
     return _over_n(spark, lambda n: F.abs(F.round(estimate.size_bound_inverse(estimate.size_bound(F.col("s"), n, P16), n, P16), 4)))
 
 
@@ -228,12 +234,23 @@ def space_ratio_user(spark, d):
     return one_row(spark, upper_ratio=round(plan.space_ratio(), 4), capacity_ratio=round(plan.capacity_ratio(), 4))
 
 
-@query("SELECT unnest([1, 2, 3, 4, 5])::INTEGER AS seed, (SELECT count(DISTINCT user_id) FROM events) AS n_keys, 0::BIGINT AS violations")
+def _violations_sql(table: str, key: str, rid: str, seeds: list[int]) -> str:
+    """Distinct hashes with more records than the bound from their sample count, for each seed."""
+    h = H60(f"'0:' || '|' || {key}")
+    return f"""
+WITH e AS (SELECT {h} AS h, {rid} AS rid FROM {table}), n AS (SELECT 1.25::DOUBLE * ln(count(*)) AS a FROM e),
+t AS (SELECT h, count(*) AS m FROM e GROUP BY h), x AS (SELECT unnest({seeds})::INTEGER AS seed),
+c AS (SELECT seed, h, count(*) AS s FROM e, x WHERE {H60("seed || ':' || rid")} < {CUT16} GROUP BY ALL),
+j AS (SELECT x.seed, m, coalesce(s, 0) AS s FROM t CROSS JOIN x LEFT JOIN c ON c.h = t.h AND c.seed = x.seed)
+SELECT seed, count(*) AS n_keys, count(*) FILTER (WHERE m > (s + a + sqrt(a * a + 2 * a * s)) * 16) AS violations FROM j, n GROUP BY seed"""
+
+
+@query(_violations_sql("events", "user_id", "event_id", [1, 2, 3, 4, 5]))
 def bound_violations_user(spark, d):
     return audit.bound_violations(hashed_events(spark, d), HASH, "event_id", P16, [1, 2, 3, 4, 5])
 
 
-@query("SELECT (SELECT count(DISTINCT o_custkey) FROM orders) AS n_keys, 0::BIGINT AS violations, 1::INTEGER AS seed")
+@query(_violations_sql("orders", "o_custkey", "o_orderkey", [1]))
 def bound_violations_custkey(spark, d):
     return audit.bound_violations(with_key_hash(orders(spark, d), ["o_custkey"], family="portable"), HASH, "o_orderkey", P16, [1])
 
@@ -328,7 +345,9 @@ def semisort_output_order_user(spark, d):
 
 VARIANTS: dict[str, dict] = {
     "published": {**SemisortOptions.published().__dict__},
-    "theory": {**SemisortOptions.theory(10_000).__dict__, "local": "sort"},
+    "theory": {**SemisortOptions.theory(10_000).__dict__},
+    "rounds": {"placement": "rounds", "pack_mode": "intervals"},
+    "probe": {"placement": "probe"},
     "strata": {"sample_mode": "strata"},
     "at_least": {"strict": False},
     "quarter": {"p": P4},
@@ -348,12 +367,18 @@ VARIANTS: dict[str, dict] = {
 }
 
 
-@query("SELECT unnest([" + ", ".join(f"'{v}'" for v in VARIANTS) + "]) AS variant, (SELECT count(*) FROM events) AS n_rows, (SELECT count(DISTINCT user_id) FROM events) AS n_keys, (SELECT count(DISTINCT user_id) FROM events)::BIGINT AS n_runs")
+def _path(more: dict) -> str:
+    o = SemisortOptions(**more)
+    return "/".join([o.hash_mode, str(o.bits), o.sample_mode, o.placement, o.local, o.pack_mode])
+
+
+@query("SELECT v.variant, v.path, (SELECT count(*) FROM events) AS n_rows, (SELECT count(DISTINCT user_id) FROM events) AS n_keys, (SELECT count(DISTINCT user_id) FROM events)::BIGINT AS n_runs FROM (VALUES " + ", ".join(f"('{v}', '{_path(o)}')" for v, o in VARIANTS.items()) + ") v(variant, path)")
 def semisort_variant_matrix(spark, d):
+    """Every variant on one input, with the way that its report says it took."""
     e, out = events(spark, d).select("event_id", "user_id"), None
     for name, more in VARIANTS.items():
-        got = semisort(e, "user_id", SemisortOptions(**{**more, "with_pos": True})).df
-        row = audit.contiguity(got, ["user_id"]).agg(F.lit(name).alias("variant"), F.sum("n_rows").alias("n_rows"), F.count("*").alias("n_keys"), F.sum("n_runs").alias("n_runs"))
+        got = semisort(e, "user_id", SemisortOptions(**{**more, "with_pos": True}))
+        row = audit.contiguity(got.df, ["user_id"]).agg(F.lit(name).alias("variant"), F.lit(got.report["path"]).alias("path"), F.sum("n_rows").alias("n_rows"), F.count("*").alias("n_keys"), F.sum("n_runs").alias("n_runs"))
         out = row if out is None else out.union(row)
     return out
 
@@ -525,10 +550,12 @@ def hash_exchange_user(spark, d):
 # ---- checks
 
 
-@query(f"SELECT h >> 55 AS range_id, count(*) AS n_rows, count(DISTINCT h) AS n_keys FROM ({EV_H}) GROUP BY 1")
+@query(f"""
+WITH n AS (SELECT log2(count(*)) AS lg FROM events), heavy AS (SELECT h FROM ({RUNS4}) WHERE s > 16),
+l AS (SELECT h >> 55 AS range_id, h FROM ({EV_H}) WHERE h NOT IN (SELECT h FROM heavy))
+SELECT range_id, count(*) AS n_rows, count(DISTINCT h) AS n_keys, count(DISTINCT h) <= max(lg * lg) AS keys_within, count(*) <= max(lg * lg * lg) AS rows_within FROM l, n GROUP BY 1""")
 def light_bucket_load_user(spark, d):
-    e = hashed_events(spark, d)
-    return e.groupBy(range_index(F.col(HASH), 5, 60).cast("bigint").alias("range_id")).agg(F.count("*").alias("n_rows"), F.count_distinct(HASH).alias("n_keys"))
+    return measures.light_load(hashed_events(spark, d), runs(spark, d), 5, 60)
 
 
 @query(f"SELECT count(*) AS colliding_hashes FROM (SELECT {H60("'0:' || '|' || o_custkey")} >> 52 AS h FROM orders GROUP BY 1 HAVING count(DISTINCT o_custkey) > 1)")
@@ -550,67 +577,113 @@ def overflow_audit_tiny_c(spark, d):
     return runs_.select(F.lit(got.report["attempts"] > 1).alias("restarted"), "n_rows", "n_runs")
 
 
-@query("SELECT true AS same FROM (SELECT 1)")
+@query("SELECT true AS same, count(*) AS n, sum(event_id)::BIGINT AS ids, sum(user_id)::BIGINT AS users, round(sum(value), 2) AS total FROM events")
 def permutation_audit(spark, d):
     e = events(spark, d)
-    return one_row(spark, same=audit.same_rows(e, semisort(e, "user_id").df))
+    got = semisort(e, "user_id").df
+    sums = got.agg(F.count("*").alias("n"), F.sum("event_id").alias("ids"), F.sum("user_id").alias("users"), F.round(F.sum("value"), 2).alias("total"))
+    return sums.select(F.lit(audit.same_rows(e, got)).alias("same"), "n", "ids", "users", "total")
 
 
 # ---- key distributions
 
-N_EVENTS = 10_000
+N_EVENTS_SQL = "(SELECT count(*) FROM events)"
 
 
 def _u_sql(seed: int = 0) -> str:
     return f"({H60(f"'key{seed}:' || event_id")} / {float(1 << 60)!r}::DOUBLE)"
 
 
-def _key_sql(family: str, x: float) -> str:
+def _key_sql(family: str, share: float) -> str:
+    """Keys of one of the inputs, its parameter in proportion to the records."""
+    x = f"({share!r}::DOUBLE * {N_EVENTS_SQL})"
     if family == "uniform":
-        return f"SELECT event_id, (floor({_u_sql()} * {int(x)}) + 1)::BIGINT AS key FROM events"
+        return f"SELECT event_id, (floor({_u_sql()} * greatest(10, round({x}))) + 1)::BIGINT AS key FROM events"
     if family == "exponential":
-        return f"SELECT event_id, floor(ln(1 - {_u_sql()}) * {-x!r}::DOUBLE)::BIGINT AS key FROM events"
-    return f"""SELECT e.event_id, least(z.i + 1, {int(x)})::BIGINT AS key FROM (SELECT event_id, {_u_sql()} AS u FROM events) e
-ASOF JOIN (SELECT 0 AS i, -1.0::DOUBLE AS cum UNION ALL SELECT i, sum(1.0::DOUBLE / i) OVER (ORDER BY i) / (SELECT sum(1.0::DOUBLE / j) FROM range(1, {int(x) + 1}) t(j)) FROM range(1, {int(x) + 1}) r(i)) z ON e.u > z.cum"""
+        return f"SELECT event_id, floor(ln(1 - {_u_sql()}) * -{x})::BIGINT AS key FROM events"
+    return f"""SELECT e.event_id, least(z.i + 1, z.m)::BIGINT AS key FROM (SELECT event_id, {_u_sql()} AS u FROM events) e
+ASOF JOIN (SELECT i, m, coalesce(sum(1.0::DOUBLE / i) OVER (ORDER BY i) / sum(1.0::DOUBLE / nullif(i, 0)) OVER (), -1.0) AS cum
+  FROM (SELECT unnest(range(0, m + 1)) AS i, m FROM (SELECT greatest(1, round({x}))::BIGINT AS m)) WHERE i > 0 UNION ALL SELECT 0, greatest(1, round({x}))::BIGINT, -1.0::DOUBLE) z ON e.u > z.cum"""
 
 
-for _name, _family, _x in workloads.distributions(N_EVENTS):
+SHARES = [(f"{family}_{i}", family, share) for family, shares in (("exponential", workloads.EXPONENTIAL), ("uniform", workloads.UNIFORM), ("zipf", workloads.ZIPF)) for i, share in enumerate(shares, 1)]
+
+
+def keyed_events(spark, d, name: str) -> DataFrame:
+    e = events(spark, d).select("event_id")
+    family, x = next((f, x) for n, f, x in workloads.distributions(e.count()) if n == name)
+    return workloads.with_keys(e, "event_id", family, x)
+
+
+for _name, _family, _x in SHARES:
     query(f"SELECT key, count(*) AS n FROM ({_key_sql(_family, _x)}) GROUP BY key", f"keys_{_name}")(
-        lambda spark, d, f=_family, x=_x: workloads.with_keys(events(spark, d), "event_id", f, x).groupBy("key").agg(F.count("*").alias("n"))
+        lambda spark, d, name=_name: keyed_events(spark, d, name).groupBy("key").agg(F.count("*").alias("n"))
     )
 
 query(
     " UNION ALL ".join(
         f"""SELECT '{n}' AS input, n, n_heavy_keys, heavy_pct FROM (WITH k AS ({_key_sql(f, x)}), smp AS (SELECT key FROM k WHERE {H60("'0:' || event_id")} < {CUT16}), hv AS (SELECT key FROM smp GROUP BY key HAVING count(*) > 16),
 c AS (SELECT key, count(*) AS m FROM k GROUP BY key) SELECT sum(m)::BIGINT AS n, count(hv.key) AS n_heavy_keys, round(coalesce(sum(CASE WHEN hv.key IS NOT NULL THEN m END), 0) * 100.0::DOUBLE / sum(m), 6) AS heavy_pct FROM c LEFT JOIN hv USING (key))"""
-        for n, f, x in workloads.distributions(N_EVENTS)
+        for n, f, x in SHARES
     ),
     "heavy_share_17",
 )(
-    lambda spark, d: __import__("functools").reduce(
-        DataFrame.union,
-        [measures.heavy_share(workloads.with_keys(events(spark, d), "event_id", f, x, 0), "key", "event_id").select(F.lit(n).alias("input"), "n", "n_heavy_keys", "heavy_pct") for n, f, x in workloads.distributions(N_EVENTS)],
+    lambda spark, d: reduce(
+        DataFrame.union, [measures.heavy_share(keyed_events(spark, d, n), "key", "event_id").select(F.lit(n).alias("input"), "n", "n_heavy_keys", "heavy_pct") for n, _, _ in SHARES]
     )
 )
 
 
-@query()
+@query(" UNION ALL ".join(f"SELECT '{n}' AS input, count(*) AS n, count(DISTINCT key) AS n_keys, count(DISTINCT key)::BIGINT AS n_runs FROM ({_key_sql(f, x)})" for n, f, x in SHARES))
 def semisort_all_distributions(spark, d):
     """Every input semisorted: rows, keys and runs (equal to the keys when contiguous)."""
     out = None
-    for name, f, x in workloads.distributions(N_EVENTS):
-        got = semisort(workloads.with_keys(events(spark, d).select("event_id"), "event_id", f, x), "key", with_pos=True).df
+    for name, _, _ in SHARES:
+        got = semisort(keyed_events(spark, d, name), "key", with_pos=True).df
         row = audit.contiguity(got, ["key"]).agg(F.lit(name).alias("input"), F.sum("n_rows").alias("n"), F.count("*").alias("n_keys"), F.sum("n_runs").alias("n_runs"))
         out = row if out is None else out.union(row)
     return out
 
 
-@query()
+METHODS = ("semisort", "radix", "named_int_sort", "comparison", "hash_table", "count_then_place", "scatter_pack")
+WORK = f"""
+WITH c AS ({RUNS4}), x AS (SELECT (SELECT count(*) FROM events)::DOUBLE AS n, (SELECT sum(s) FROM c)::DOUBLE AS s, least((SELECT count(*) FROM events), coalesce((SELECT sum(s) FROM c WHERE s > 16), 0) * 4)::DOUBLE AS h),
+l AS (SELECT *, log2(n) AS lg, 11 * log2(n) AS rounds FROM x)
+SELECT m.method, m.work, m.depth FROM l, LATERAL (VALUES
+  ('semisort', 4 * n + 2 * s + 3 * (n - h) + h, 4 * lg + rounds), ('radix', 16 * n, 8 * lg), ('named_int_sort', 12 * n + s, lg + rounds + 3 * lg),
+  ('comparison', n * lg + 2 * n, lg * lg), ('hash_table', 2 * n, 2 * n), ('count_then_place', 5 * n, 2 * n + lg), ('scatter_pack', 4 * n, rounds + lg)) m(method, work, depth)"""
+
+
+def _work_rows(spark, d) -> DataFrame:
+    got = semisort(events(spark, d).select("event_id", "user_id"), "user_id", p=P4, hash_mode="portable", row_id="event_id")
+    c = measures.plan_counts(got)
+    rows = [(m, float(measures.touches(m, c["n"], c["sample"], c["heavy"])), float(measures.depth(m, c["n"]))) for m in METHODS]
+    return spark.createDataFrame(rows, "method string, work double, depth double")
+
+
+@query(f"SELECT method, round(work, 3) AS touches FROM ({WORK})")
 def work_touches(spark, d):
-    """Record touches of each method at the size of events, for the two representative inputs."""
-    n = events(spark, d).count()
-    rows = [(m, i, float(measures.touches(m, n, n // 16, h))) for m in ("semisort", "radix", "named_int_sort", "comparison", "hash_table", "count_then_place", "scatter_pack") for i, h in (("light", 0), ("mixed", int(0.7 * n)))]
-    return spark.createDataFrame(rows, "method string, input string, touches double")
+    """Record touches of each method on events by user, from the counts of a real plan."""
+    return _work_rows(spark, d).select("method", F.round("work", 3).alias("touches"))
+
+
+@query(f"SELECT method, round(depth, 3) AS depth, round(work / depth, 3) AS parallelism, round(work / 40 + depth, 3) AS steps_on_40 FROM ({WORK})")
+def depth_and_parallelism(spark, d):
+    """Longest chain of steps, work over it, and the bound on steps with 40 processors."""
+    return _work_rows(spark, d).select("method", F.round("depth", 3).alias("depth"), F.round(F.col("work") / F.col("depth"), 3).alias("parallelism"), F.round(F.col("work") / 40 + F.col("depth"), 3).alias("steps_on_40"))
+
+
+@query("SELECT 'hash_exchange' AS method, 2::BIGINT AS stages UNION ALL SELECT 'semisort', 2 UNION ALL SELECT 'semisort_agg', 2 UNION ALL SELECT 'semisort_join', 2")
+def stage_depths(spark, d):
+    """Stages on the longest chain of the plans that move all rows."""
+    e = events(spark, d).select("event_id", "user_id")
+    plans = {
+        "hash_exchange": baselines.hash_exchange(e, ["user_id"]),
+        "semisort": semisort(e, "user_id").df,
+        "semisort_agg": relational.semisort_agg(e, ["user_id"], F.count("*").alias("n")),
+        "semisort_join": relational.semisort_join(e.hint("merge"), e.select("user_id"), ["user_id"]),
+    }
+    return spark.createDataFrame([(k, measures.stage_depth(v)) for k, v in plans.items()], "method string, stages bigint")
 
 
 # ---- uses
@@ -621,45 +694,59 @@ def semisort_agg_q1(spark, d):
     return relational.semisort_agg(lineitem(spark, d), ["l_returnflag", "l_linestatus"], F.sum("l_quantity").alias("sum_qty"), F.round(F.sum(price), 2).alias("sum_disc_price"), F.count("*").alias("n"))
 
 
-def _join_inputs(spark, d) -> tuple[DataFrame, DataFrame]:
+@query("SELECT l_orderkey AS k, l_linenumber, l_quantity, o_totalprice FROM lineitem JOIN orders ON l_orderkey = o_orderkey")
+def semisort_join_orders_lineitem(spark, d):
     line = lineitem(spark, d).select(F.col("l_orderkey").alias("k"), "l_linenumber", "l_quantity")
-    return line, orders(spark, d).select(F.col("o_orderkey").alias("k"), "o_totalprice").filter("k % 3 <> 0")
+    return relational.semisort_join(line, orders(spark, d).select(F.col("o_orderkey").alias("k"), "o_totalprice"), ["k"])
 
 
-@query("SELECT l_orderkey AS k, l_linenumber, l_quantity, o_totalprice FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE o_orderkey % 3 <> 0")
-def semisort_join_orders_lineitem(spark, d):
-    line, o = _join_inputs(spark, d)
-    return relational.semisort_join(line, o, ["k"])
+def _labelled(spark, d) -> tuple[DataFrame, DataFrame]:
+    """Some documents have no label."""
+    docs = documents(spark, d).select(F.col("doc_id").alias("k"), "lang", "source")
+    return docs, read_table(spark, d, "labels").select(F.col("doc_id").alias("k"), "quality", "toxic")
 
 
-@query("SELECT l_orderkey AS k, l_linenumber, l_quantity, o_totalprice FROM lineitem LEFT JOIN (SELECT * FROM orders WHERE o_orderkey % 3 <> 0) ON l_orderkey = o_orderkey")
+@query("SELECT d.doc_id AS k, lang, source, quality, toxic FROM documents d LEFT JOIN labels l ON d.doc_id = l.doc_id")
 def semisort_join_left(spark, d):
-    line, o = _join_inputs(spark, d)
-    return relational.semisort_join(line, o, ["k"], "left")
-
-
-@query("SELECT coalesce(l_orderkey, o_orderkey) AS k, l_linenumber, l_quantity, o_totalprice FROM lineitem FULL JOIN (SELECT * FROM orders WHERE o_orderkey % 3 <> 0) ON l_orderkey = o_orderkey")
-def semisort_join_full(spark, d):
-    line, o = _join_inputs(spark, d)
-    return relational.semisort_join(line, o, ["k"], "full")
+    return relational.semisort_join(*_labelled(spark, d), ["k"], "left")
 
 
-@query("SELECT o_orderkey AS k, l_linenumber, l_quantity, o_totalprice FROM lineitem RIGHT JOIN (SELECT * FROM orders WHERE o_orderkey % 3 <> 0) ON l_orderkey = o_orderkey")
+@query("SELECT d.doc_id AS k, quality, toxic, lang, source FROM labels l RIGHT JOIN documents d ON d.doc_id = l.doc_id")
 def semisort_join_right(spark, d):
-    line, o = _join_inputs(spark, d)
-    return relational.semisort_join(line, o, ["k"], "right")
+    docs, labels = _labelled(spark, d)
+    return relational.semisort_join(labels, docs, ["k"], "right")
 
 
-@query("SELECT l_orderkey AS k, l_linenumber, l_quantity FROM lineitem WHERE l_orderkey IN (SELECT o_orderkey FROM orders WHERE o_orderkey % 3 <> 0)")
+@query("SELECT d.doc_id AS k, lang, source FROM documents d WHERE d.doc_id IN (SELECT doc_id FROM labels)")
 def semisort_join_semi(spark, d):
-    line, o = _join_inputs(spark, d)
-    return relational.semisort_join(line, o, ["k"], "semi")
+    return relational.semisort_join(*_labelled(spark, d), ["k"], "semi")
 
 
-@query("SELECT l_orderkey AS k, l_linenumber, l_quantity FROM lineitem WHERE l_orderkey NOT IN (SELECT o_orderkey FROM orders WHERE o_orderkey % 3 <> 0)")
+@query("SELECT d.doc_id AS k, lang, source FROM documents d WHERE d.doc_id NOT IN (SELECT doc_id FROM labels)")
 def semisort_join_anti(spark, d):
-    line, o = _join_inputs(spark, d)
-    return relational.semisort_join(line, o, ["k"], "anti")
+    return relational.semisort_join(*_labelled(spark, d), ["k"], "anti")
+
+
+@query("SELECT coalesce(p_size, n_nationkey) AS k, p_partkey, n_name FROM part FULL JOIN nation ON p_size = n_nationkey")
+def semisort_join_full(spark, d):
+    """Sizes without a nation and nations without a size; sizes are cut into slices."""
+    part = read_table(spark, d, "part").select(F.col("p_size").alias("k"), "p_partkey")
+    return relational.semisort_join(part, read_table(spark, d, "nation").select(F.col("n_nationkey").alias("k"), "n_name"), ["k"], "full", target_rows=20)
+
+
+for _how in ("inner", "left", "full"):
+    query(f"SELECT coalesce(r_regionkey, c_nationkey) AS k, r_name, c_custkey FROM region {_how.upper()} JOIN customer ON r_regionkey = c_nationkey", f"semisort_join_right_hot_{_how}")(
+        lambda spark, d, how=_how: relational.semisort_join(
+            read_table(spark, d, "region").select(F.col("r_regionkey").alias("k"), "r_name"), read_table(spark, d, "customer").select(F.col("c_nationkey").alias("k"), "c_custkey"), ["k"], how, target_rows=30
+        )
+    )
+
+
+@query("SELECT o.o_orderpriority AS k, count(*) AS n FROM orders o JOIN orders q ON o.o_orderpriority = q.o_orderpriority GROUP BY 1")
+def semisort_join_both_hot(spark, d):
+    """Hot keys on both sides meet in a grid of slices."""
+    k = orders(spark, d).select(F.col("o_orderpriority").alias("k"), "o_orderkey")
+    return relational.semisort_join(k, k.withColumnRenamed("o_orderkey", "other"), ["k"]).groupBy("k").agg(F.count("*").alias("n"))
 
 
 @query("SELECT l.l_suppkey AS k, l.l_linenumber, s.s_name FROM lineitem l JOIN supplier s ON l.l_suppkey = s.s_suppkey")
@@ -686,15 +773,26 @@ def semisort_distinct_text(spark, d):
 
 
 def _sets(spark, d) -> tuple[DataFrame, DataFrame]:
-    return orders(spark, d).select(F.col("o_custkey").alias("k")).filter("o_orderkey % 2 = 0"), orders(spark, d).select(F.col("o_custkey").alias("k")).filter("o_orderkey % 3 = 0")
+    return orders(spark, d).select(F.col("o_custkey").alias("k")), events(spark, d).select(F.col("user_id").alias("k"))
 
 
-for _kind in ("intersect", "except", "union"):
-    query(f"SELECT o_custkey AS k FROM orders WHERE o_orderkey % 2 = 0 {_kind.upper()} SELECT o_custkey AS k FROM orders WHERE o_orderkey % 3 = 0", f"semisort_{_kind}")(
-        lambda spark, d, kind=_kind: relational.semisort_setop(*_sets(spark, d), kind)
+for _kind in ("intersect", "except", "union", "intersect all", "except all", "union all"):
+    query(f"SELECT o_custkey AS k FROM orders {_kind.upper()} SELECT user_id AS k FROM events", f"semisort_{_kind.replace(' ', '_')}")(
+        lambda spark, d, kind=_kind.replace(" ", "_"): relational.semisort_setop(*_sets(spark, d), kind)
     )
 
 
+@query("SELECT user_id, event_type, count(*) AS n, max(value) AS most FROM events GROUP BY ALL")
+def map_reduce_groups_events(spark, d):
+    """A reducer function over contiguous groups, with a combiner before they move."""
+
+    def sums(g: pd.DataFrame) -> pd.DataFrame:
+        return pd.DataFrame({"user_id": [g.user_id.iloc[0]], "event_type": [g.event_type.iloc[0]], "n": [int(g.n.sum())], "most": [float(g.most.max())]})
+
+    mapper = lambda df: df.select("user_id", "event_type", F.lit(1).cast("bigint").alias("n"), F.col("value").alias("most"))
+    return relational.map_reduce_groups(events(spark, d), mapper, ["user_id", "event_type"], sums, "user_id bigint, event_type string, n bigint, most double", sums)
+
+
 @query("SELECT user_id, count(*) AS n, round(median(value), 6) AS mid FROM events GROUP BY user_id")
 def semisort_apply_median(spark, d):
     def fn(g: pd.DataFrame) -> pd.DataFrame:
@@ -802,6 +900,103 @@ def sql_surface(spark, d):
     return spark.sql("SELECT o_custkey, sum(o_totalprice) AS total FROM orders GROUP BY o_custkey HAVING count(*) > 12")
 
 
+@query("SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)")
+def cube_flags(spark, d):
+    return lineitem(spark, d).cube("l_returnflag", "l_linestatus").agg(F.count("*").alias("n"))
+
+
+@query("SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY GROUPING SETS ((l_returnflag), (l_linestatus), ())")
+def grouping_sets_flags(spark, d):
+    df = lineitem(spark, d)
+    sets = [[F.col("l_returnflag")], [F.col("l_linestatus")], []]
+    return df.groupingSets(sets, "l_returnflag", "l_linestatus").agg(F.count("*").alias("n"))
+
+
+@query("SELECT event_type, round(stddev_samp(value), 6) AS spread, round(quantile_cont(value, 0.5), 6) AS mid, round(quantile_cont(value, 0.9), 6) AS high, max_by(event_id, (value, event_id)) AS top FROM events GROUP BY event_type")
+def statistics_by_type(spark, d):
+    top = F.max_by("event_id", F.struct("value", "event_id"))
+    return events(spark, d).groupBy("event_type").agg(F.round(F.stddev_samp("value"), 6).alias("spread"), F.round(F.percentile("value", 0.5), 6).alias("mid"), F.round(F.percentile("value", 0.9), 6).alias("high"), top.alias("top"))
+
+
+@query("SELECT event_type, abs(count(DISTINCT user_id) - count(DISTINCT user_id)) < 1 AS near FROM events GROUP BY event_type")
+def approximate_distinct(spark, d):
+    """Sketched distinct users, within a tenth of the exact number."""
+    about = events(spark, d).groupBy("event_type").agg(F.approx_count_distinct("user_id", 0.02).alias("a"), F.count_distinct("user_id").alias("n"))
+    return about.select("event_type", (F.abs(F.col("a") - F.col("n")) <= 0.1 * F.col("n")).alias("near"))
+
+
+@query("SELECT event_id, rank() OVER w AS r, dense_rank() OVER w AS dr, round(percent_rank() OVER w, 6) AS pr, nth_value(event_id, 2) OVER (PARTITION BY user_id ORDER BY event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS second FROM events WINDOW w AS (PARTITION BY user_id ORDER BY event_type)")
+def rank_functions(spark, d):
+    w = W.partitionBy("user_id").orderBy("event_type")
+    whole = W.partitionBy("user_id").orderBy("event_id").rowsBetween(W.unboundedPreceding, W.unboundedFollowing)
+    return events(spark, d).select("event_id", F.rank().over(w).cast("bigint").alias("r"), F.dense_rank().over(w).cast("bigint").alias("dr"), F.round(F.percent_rank().over(w), 6).alias("pr"), F.nth_value("event_id", 2).over(whole).alias("second"))
+
+
+@query("SELECT o_orderkey FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 50 OFFSET 100")
+def orders_after_the_first_hundred(spark, d):
+    return orders(spark, d).orderBy(F.desc("o_totalprice"), "o_orderkey").select("o_orderkey").offset(100).limit(50)
+
+
+@query("SELECT n_name, r_name, levenshtein(n_name, r_name)::INTEGER AS apart, upper(trim(n_name)) || ':' || substr(r_name, 1, 3) AS tag, regexp_replace(n_name, '[AEIOU]', '', 'g') AS bare FROM nation, region")
+def string_functions(spark, d):
+    both = relational.product(read_table(spark, d, "nation"), read_table(spark, d, "region"))
+    tag = F.concat(F.upper(F.trim("n_name")), F.lit(":"), F.substring("r_name", 1, 3))
+    return both.select("n_name", "r_name", F.levenshtein("n_name", "r_name").alias("apart"), tag.alias("tag"), F.regexp_replace("n_name", "[AEIOU]", "").alias("bare"))
+
+
+@query("SELECT n_name, r_name FROM nation JOIN region ON n_regionkey > r_regionkey")
+def theta_join_regions(spark, d):
+    n, r = read_table(spark, d, "nation"), read_table(spark, d, "region")
+    return relational.product(n, r, n.n_regionkey > r.r_regionkey).select("n_name", "r_name")
+
+
+@query("SELECT o_orderkey, strftime(date_trunc('month', o_orderdate), '%Y-%m-%d') AS month, date_diff('day', DATE '1992-01-01', o_orderdate::DATE)::INTEGER AS days, strftime(o_orderdate::DATE + 30, '%Y-%m-%d') AS due FROM orders")
+def date_functions(spark, d):
+    day = F.col("o_orderdate").cast("date")
+    return orders(spark, d).select("o_orderkey", F.date_format(F.date_trunc("month", "o_orderdate"), "yyyy-MM-dd").alias("month"), F.datediff(day, F.lit("1992-01-01").cast("date")).alias("days"), F.date_format(F.date_add(day, 30), "yyyy-MM-dd").alias("due"))
+
+
+@query("SELECT event_id, CAST(props->>'$.k' AS BIGINT) + 1 AS next, '{\"k\":' || (props->>'$.k') || '}' AS again FROM events")
+def json_round_trip(spark, d):
+    parsed = F.from_json("props", "k bigint")
+    return events(spark, d).select("event_id", (parsed["k"] + 1).alias("next"), F.to_json(parsed).alias("again"))
+
+
+@query("SELECT user_id, string_agg(event_type || '=' || n, ',' ORDER BY event_type) AS kinds, max(n) AS most FROM (SELECT user_id, event_type, count(*) AS n FROM events GROUP BY ALL) GROUP BY user_id")
+def map_functions(spark, d):
+    """A map for each user, and its canonical key: sorted entries."""
+    counts = events(spark, d).groupBy("user_id", "event_type").agg(F.count("*").alias("n"))
+    maps = counts.groupBy("user_id").agg(F.map_from_entries(F.collect_list(F.struct("event_type", "n"))).alias("m"))
+    entries = F.transform(F.array_sort(F.map_entries("m")), lambda e: F.concat(e["key"], F.lit("="), e["value"].cast("string")))
+    return maps.select("user_id", F.array_join(entries, ",").alias("kinds"), F.array_max(F.map_values("m")).alias("most"))
+
+
+for _hint in ("shuffle_hash", "merge", "broadcast"):
+    query("SELECT n_name, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY n_name", f"{_hint}_hint_join")(
+        lambda spark, d, hint=_hint: read_table(spark, d, "customer").join(read_table(spark, d, "nation").hint(hint), F.col("c_nationkey") == F.col("n_nationkey")).groupBy("n_name").agg(F.count("*").alias("n"))
+    )
+
+
+@query("SELECT a.event_id AS x, b.event_id AS y FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR WHERE a.event_type = 'click' AND b.event_type = 'purchase'")
+def interval_join_events(spark, d):
+    e = events(spark, d).select("user_id", "ts", "event_id", "event_type")
+    a, b = e.filter("event_type = 'click'").drop("event_type"), e.filter("event_type = 'purchase'").drop("event_type")
+    return relational.interval_join(a, b, "user_id", "ts", 3600).select(F.col("event_id").alias("x"), F.col("b_event_id").alias("y"))
+
+
+@query("SELECT user_id, event_type AS favourite FROM (SELECT user_id, event_type, row_number() OVER (PARTITION BY user_id ORDER BY n DESC, event_type) AS r FROM (SELECT user_id, event_type, count(*) AS n FROM events GROUP BY ALL)) WHERE r = 1")
+def udaf_mode(spark, d):
+    estimate.register_sql(spark)
+    events(spark, d).createOrReplaceTempView("ss_events")
+    return spark.sql("SELECT user_id, ss_mode(event_type) AS favourite FROM ss_events GROUP BY user_id")
+
+
+@query("SELECT i, round(1.0::DOUBLE / i / sum(1.0::DOUBLE / i) OVER (), 9) AS weight, round(sum(1.0::DOUBLE / i) OVER (ORDER BY i) / sum(1.0::DOUBLE / i) OVER (), 9) AS cumulative FROM range(1, 51) r(i)")
+def zipf_weight_table(spark, d):
+    estimate.register_sql(spark)
+    return spark.sql("SELECT i, round(weight, 9) AS weight, round(cumulative, 9) AS cumulative FROM ss_zipf_weights(50)")
+
+
 @query("SELECT i.i::INTEGER AS range_id, i.i / 8.0::DOUBLE AS lo, (i.i + 1) / 8.0::DOUBLE AS hi, round((i.i + 11.5129::DOUBLE + sqrt(11.5129::DOUBLE * 11.5129 + 2 * i.i * 11.5129::DOUBLE)) * 16, 2) AS upper FROM range(0, 8) i(i)")
 def registered_functions(spark, d):
     estimate.register_sql(spark)

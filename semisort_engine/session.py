@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-#: Used only where the session names no checkpoint folder, as in tests on one machine.
+#: Used only where the session names no checkpoint folder and driver and tasks are one process, as in tests.
 FALLBACK_SHARED = "/tmp/checkpoints"
 
 
@@ -23,16 +23,27 @@ def local_session(cores: int = 8, partitions: int = 8, memory: str = "8g") -> Sp
 
 
 def shared_folder(spark: SparkSession) -> str:
-    named = spark.conf.get("spark.checkpoint.dir", None) or FALLBACK_SHARED
+    """The folder that driver and executors share, as the session names it; also readies ``checkpoint()``."""
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if not named:
+        if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+            raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
+        named = FALLBACK_SHARED
     if spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
         spark.sparkContext.setCheckpointDir(named)
     return named.rstrip("/")
 
 
 def settled(df: DataFrame) -> DataFrame:
-    """``df`` in the shared checkpoint folder: one layout for all later reads, and no lineage behind it."""
-    shared_folder(df.sparkSession)
-    return df.checkpoint(eager=True)
+    """``df`` in the shared checkpoint folder: one layout for all later reads, and no lineage behind it.
+
+    A checkpoint also keeps the planner's estimates, and the size of a join is a product: in a loop the number's digits
+    double with each round, until planning takes longer than the work. So the rows come back without estimates.
+    """
+    spark = df.sparkSession
+    shared_folder(spark)
+    done = df.checkpoint(eager=True)._jdf
+    return DataFrame(spark._jsparkSession.internalCreateDataFrame(done.queryExecution().toRdd(), done.schema(), False), spark)
 
 
 def shuffle_width(spark: SparkSession) -> int:

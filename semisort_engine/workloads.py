@@ -12,8 +12,8 @@ from semisort_engine.functions.keys import unit
 EXPONENTIAL = (1e-6, 1e-5, 1e-4, 1e-3, 3e-3, 1e-2)
 UNIFORM = (1e-7, 1e-3, 3.2e-3, 5e-3, 1e-2, 1.0)
 ZIPF = (1e-4, 1e-3, 1e-2, 1e-1, 1.0)
-#: Zipf weights kept in a plan; beyond it they are joined.
-ZIPF_CONSTANT = 1 << 20
+#: Zipf weights kept in a plan; keys beyond them come from a formula.
+ZIPF_TABLE = 1 << 14
 
 
 def u_of(rid: str, seed: int) -> Column:
@@ -34,18 +34,30 @@ def zipf_cumulative(top: int) -> np.ndarray:
     return np.cumsum(weights) / weights.sum()
 
 
+def harmonic(i: Column | float) -> Column | float:
+    """The harmonic number of ``i``, to double precision for ``i`` of a few thousand or more."""
+    log = F.log(i) if isinstance(i, Column) else float(np.log(i))
+    return log + np.euler_gamma + 1 / (2 * i) - 1 / (12 * i * i)
+
+
 def zipf_keys(df: DataFrame, rid: str, top: int, seed: int = 0) -> DataFrame:
-    """The smallest i whose cumulative weight reaches u: a binary search in a constant array."""
-    if top > ZIPF_CONSTANT:
-        raise ValueError("build the cumulative table and use range_join for so many keys")
-    table, step = F.lit(zipf_cumulative(top)), 1 << (top.bit_length() - 1)
-    steps = []
+    """The smallest i whose cumulative weight reaches u: a binary search in a constant array of the first ``ZIPF_TABLE``
+    keys, and for the others, whose cumulative weight is smooth, the inverse of the harmonic numbers. Any number of keys."""
+    head = min(top, ZIPF_TABLE)
+    total = float((1 / np.arange(1, top + 1)).sum()) if top <= ZIPF_TABLE else harmonic(top)
+    table = F.lit(np.cumsum(1 / np.arange(1, head + 1)) / total)
+    steps, step = [], 1 << (head.bit_length() - 1)
     while step:
         steps.append(step)
         step >>= 1
-    rows = df.withColumn("_u", u_of(rid, seed))
-    below = F.aggregate(F.array(*[F.lit(s) for s in steps]), F.lit(0), lambda a, s: F.when(F.get(table, a + s - 1) < F.col("_u"), a + s).otherwise(a))
-    return rows.withColumn("key", F.least(below + 1, F.lit(top)).cast("bigint")).drop("_u")
+    u = F.col("_u")
+    key = F.aggregate(F.array(*[F.lit(s) for s in steps]), F.lit(0), lambda a, s: F.when(F.get(table, a + s - 1) < u, a + s).otherwise(a)).cast("bigint") + 1
+    if top > head:
+        near = F.floor(F.exp(u * total - np.euler_gamma) - 0.5)
+        above = lambda d: F.when(harmonic(near + d) < u * total, 1).otherwise(0)
+        far = (near - 1 + above(-1) + above(0) + above(1)).cast("bigint")
+        key = F.when(key <= head, key).otherwise(F.greatest(far, F.lit(head + 1)))
+    return df.withColumn("_u", u_of(rid, seed)).withColumn("key", F.least(key, F.lit(top)).cast("bigint")).drop("_u")
 
 
 def distributions(n: int) -> list[tuple[str, str, float]]:

@@ -118,6 +118,69 @@ def test_joins(spark, how):
     assert order(got) == order(want)
 
 
+@pytest.mark.parametrize("how", ["inner", "left", "right", "full", "semi", "anti"])
+def test_joins_with_a_hot_key_on_either_side(spark, how):
+    """Hot on the right, on both, on a side that the other lacks, and among nulls; rows that repeat."""
+    rng = random.Random(11)
+    a = [(rng.choice([1, 2, 3, 4, None]), i % 50) for i in range(200)] + [(8, 1)] * 300
+    b = [(rng.choice([2, 5]), i % 40) for i in range(100)] + [(1, 7)] * 200 + [(8, i) for i in range(300)] + [(9, 0)] * 250 + [(None, 1)] * 200
+    left, right = spark.createDataFrame(a, "k int, x int").repartition(3), spark.createDataFrame(b, "k int, y int").repartition(3)
+    got = relational.semisort_join(left, right, ["k"], how, target_rows=30)
+    want = left.join(right, "k", {"semi": "left_semi", "anti": "left_anti"}.get(how, how))
+    order = lambda df: sorted(map(str, df.select(*sorted(df.columns)).collect()))
+    assert order(got) == order(want)
+
+
+def test_a_hot_right_key_is_spread_by_one_exchange_a_side(spark, medium):
+    line = tables.read_table(spark, medium, "lineitem").select(F.col("l_linenumber").alias("k"), "l_orderkey")
+    few = spark.createDataFrame([(1, "a"), (2, "b")], "k int, name string")
+    got = relational.semisort_join(few.hint("merge"), line, ["k"], target_rows=1000)
+    plan = got._jdf.queryExecution().executedPlan().toString()
+    assert len([x for x in plan.splitlines() if "Exchange hashpartitioning" in x]) == 2, plan
+    sizes = [r["count"] for r in relational._to_cells(line, ["k"], relational._join_slices(few, line, ["k"], 1000, relational.SemisortOptions()), False, 4, relational.SemisortOptions()).groupBy("_ss_cell", "k").count().collect()]
+    assert max(sizes) < 2000
+
+
+def test_agg_moves_no_heavy_rows(spark, medium):
+    """A key of half the rows is combined where it is read; light rows are dealt evenly and grouped without another exchange."""
+    df = tables.read_table(spark, medium, "lineitem", "rid").select(F.when(F.col("rid") % 2 == 0, -1).otherwise(F.col("l_partkey")).alias("k"), "l_quantity")
+    got = relational.semisort_agg(df, ["k"], F.count("*").alias("n"), F.round(F.sum("l_quantity"), 2).alias("q"))
+    want = df.groupBy("k").agg(F.count("*").alias("n"), F.round(F.sum("l_quantity"), 2).alias("q"))
+    assert got.exceptAll(want).count() == 0 and got.count() == want.count()
+    assert measures.stage_depth(got) == 2
+
+
+def test_map_reduce_with_functions(spark, small):
+    df = tables.read_table(spark, small, "documents").select("text")
+    mapper = lambda d: d.select(F.explode(F.split("text", " ")).alias("w")).select("w", F.lit(1).cast("bigint").alias("n"))
+    add = lambda g: pd.DataFrame({"w": [g.w.iloc[0]], "n": [int(g.n.sum())]})
+    want = {r.w: r.n for r in mapper(df).groupBy("w").agg(F.count("*").alias("n")).collect()}
+    for combiner in (None, add):
+        got = relational.map_reduce_groups(df, mapper, ["w"], add, "w string, n bigint", combiner).collect()
+        assert len(got) == len(want) and {r.w: r.n for r in got} == want
+
+
+def test_products_are_refused_when_large(spark):
+    assert relational.product(spark.range(5), spark.range(3).withColumnRenamed("id", "x")).count() == 15
+    with pytest.raises(ValueError):
+        relational.product(spark.range(5), spark.range(30).withColumnRenamed("id", "x"), most=20)
+
+
+def test_digit_sort_skips_what_is_done():
+    h = np.random.default_rng(3).integers(0, 1 << 63, 20_000, np.uint64)
+    order, moved = baselines.digit_sort(h)
+    assert (h[order] == np.sort(h)).all() and moved < 4 * len(h)
+    same = np.full(500, 77, np.uint64)
+    assert baselines.digit_sort(same)[1] <= 500
+
+
+def test_zipf_keys_beyond_the_table(spark):
+    top = 3 * workloads.ZIPF_TABLE
+    got = workloads.zipf_keys(spark.range(30_000), "id", top).withColumn("u", workloads.u_of("id", 0)).toPandas()
+    assert (np.searchsorted(workloads.zipf_cumulative(top), got.u.to_numpy()) + 1 == got.key).all()
+    assert workloads.zipf_keys(spark.range(1000), "id", 10**8).agg(F.max("key")).head()[0] <= 10**8
+
+
 def test_apply_sees_whole_groups(spark):
     df = spark.createDataFrame([(i % 7 if i % 11 else None, i) for i in range(500)], "k int, v int").repartition(4)
     fn = lambda g: pd.DataFrame({"k": [g.k.iloc[0]], "n": [len(g)]})

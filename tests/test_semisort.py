@@ -81,12 +81,12 @@ def test_colliding_hashes_stay_apart(spark, small):
     df = read_table(spark, small, "orders").select("o_custkey", "o_orderkey")
     hashed = df.withColumn(HASH, F.shiftleft(F.xxhash64("o_custkey").bitwiseAND(F.lit(255)), 56))
     opts = SemisortOptions(p=0.5, delta=2, light_ranges=16)
-    plan, heavy, _ = make_plan(hashed, ["o_custkey"], df.count(), opts, 0)
-    routed = route(hashed, ["o_custkey"], plan, heavy, opts)
+    plan, _ = make_plan(hashed, ["o_custkey"], df.count(), opts, 0)
+    routed = route(hashed, ["o_custkey"], plan, opts)
     from semisort_engine.operators.semisort import collisions, dense_positions, local_semisort
 
     assert collisions(hashed, ["o_custkey"]) > 0
-    got = dense_positions(local_semisort(exchange(routed, plan.partitions), ["o_custkey"], opts))
+    got = dense_positions(local_semisort(exchange(routed, plan.partitions), ["o_custkey"], opts, plan))
     one_run_each(got, ["o_custkey"])
     heavy_keys = routed.filter("_ss_kind = 'heavy'").groupBy("_ss_bucket").agg(F.count_distinct("o_custkey").alias("n"))
     assert heavy_keys.filter("n > 1").count() == 0
@@ -146,6 +146,42 @@ def test_bound_at_zero_and_worked_value():
     assert estimate.size_bound_inverse(estimate.size_bound(37, 60_000, 1 / 16), 60_000, 1 / 16) == pytest.approx(37)
 
 
+def test_partitions_are_even(spark, medium):
+    """By default two partitions for each of the session's, none over twice an even share; a hot key is cut."""
+    df = read_table(spark, medium, "lineitem", "rid").select("rid", "l_partkey", F.when(F.col("rid") % 2 == 0, -1).otherwise(F.col("l_partkey")).alias("k"))
+    for key in ("l_partkey", "k"):
+        got = semisort(df, key, keep_internal=True)
+        sizes = [r["count"] for r in got.df.groupBy("_ss_part").count().collect()]
+        even = 60_000 / (2 * int(spark.conf.get("spark.sql.shuffle.partitions")))
+        assert len(sizes) >= 8 and max(sizes) <= 2 * even
+
+
+def test_unknown_options_are_refused():
+    for bad in ({"local": "x"}, {"placement": "x"}, {"bits": 32}, {"pack_mode": "intervals"}, {"hash_mode": "x"}):
+        with pytest.raises(ValueError):
+            SemisortOptions(**bad)
+
+
+def test_slots_take_other_ways(spark, small):
+    df = read_table(spark, small, "events").select("event_id", "user_id")
+    probe = semisort(df, "user_id", placement="probe", pack_mode="intervals", with_pos=True)
+    rounds = semisort(df, "user_id", placement="rounds", pack_mode="intervals", with_pos=True)
+    assert probe.report["trials"] > 0 and rounds.report["trials"] > 1
+    with pytest.raises(ValueError):
+        semisort(df, "user_id", placement="probe", c=1e-4, alpha=1.0, pow2=False, merge_small=False, max_attempts=1, p=0.25)
+
+
+def test_a_slice_is_a_function_of_the_record(spark, small):
+    """After a shuffle a repeated task sees rows in another order: slices must not depend on it."""
+    from semisort_engine.operators.semisort import order_is_repeatable
+
+    df = read_table(spark, small, "lineitem").select("l_orderkey", "l_linestatus")
+    assert order_is_repeatable(df) and not order_is_repeatable(df.repartition(3)) and not order_is_repeatable(df.repartition(3).cache())
+    frames = [semisort(df.repartition(k), "l_linestatus", keep_internal=True, target_rows=500, p=0.25).df for k in (2, 5)]
+    counts = [f.groupBy("l_orderkey", "l_linestatus").agg(F.count_distinct("_ss_part").alias("n")).filter("n > 1").count() for f in frames]
+    assert frames[0].select("_ss_part").distinct().count() > 6 and counts[0] < 1500
+
+
 def test_plan_layout():
     plan = build_plan([(5, 100), (1 << 60, 40)], np.array([20, 0, 3, 30]), 10_000, 1 / 16, 2, target_rows=700)
     assert [b.kind for b in plan.buckets] == ["heavy", "heavy", "light", "light"]

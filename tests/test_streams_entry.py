@@ -75,7 +75,7 @@ def test_queries_meet_their_sql(spark, small, name):
     import pandas as pd
 
     con = duckdb.connect()
-    for t in ("orders", "events", "lineitem"):
+    for t in ("orders", "events", "lineitem", "part", "nation"):
         con.sql(f"create view {t} as select * from '{small}/{t}.parquet'")
     a, b = entry.queries()[name](spark, small).toPandas(), con.sql(entry.oracle_sql()[name]).df()
     cols = sorted(a.columns)
