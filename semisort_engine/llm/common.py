@@ -8,28 +8,14 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: Used only where the session names no checkpoint folder, as in tests on one machine.
-FALLBACK_SHARED = "/tmp/checkpoints"
+from semisort_engine.session import settled, shared_folder
 
+__all__ = ["fan_out", "hot_join", "id_boundaries", "long_array", "new_path", "range_of", "settled", "shared_folder", "table", "text_rows", "written"]
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_folder(spark: SparkSession) -> str:
-    """The folder that driver and executors share, as the session names it; also readies ``checkpoint()``."""
-    named = spark.conf.get("spark.checkpoint.dir", None) or FALLBACK_SHARED
-    if spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
-        spark.sparkContext.setCheckpointDir(named)
-    return named.rstrip("/")
-
-
-def settled(df: DataFrame) -> DataFrame:
-    """``df`` written to the shared checkpoint folder and read back, so later stages don't redo its work."""
-    shared_folder(df.sparkSession)
-    return df.checkpoint(eager=True)
-
-
 def new_path(spark: SparkSession, name: str) -> str:
     return f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
 
@@ -51,6 +37,22 @@ def fan_out(spark: SparkSession, rows: int, rows_each: int) -> int:
     return max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-rows // rows_each))
 
 
+def hot_join(rows: DataFrame, table: DataFrame, key: str, value: str) -> DataFrame:
+    """``rows`` with ``value`` of ``table`` (unique by ``key``), null where it has none.
+
+    Keys with more than an eighth of an even task's rows are joined by broadcast, so that none fills a task; by their
+    number of rows there can be few of them. ``rows`` is read twice.
+    """
+    width = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    counts = rows.groupBy(key).agg(F.count("*").alias("_n"))
+    share = F.greatest(F.lit(100), F.lit(rows.count() // (8 * width)))
+    hot = counts.filter(F.col("_n") > share).join(table.select(key, F.col(value).alias("_hot")), key).select(key, "_hot", F.lit(True).alias("_is"))
+    hot = F.broadcast(settled(hot))
+    marked = rows.join(hot, key, "left")
+    plain = marked.filter("_is is null").drop("_is", "_hot").join(table.select(key, value), key, "left")
+    return plain.unionByName(marked.filter("_is").withColumnRenamed("_hot", value).drop("_is"))
+
+
 def id_boundaries(df: DataFrame, col: str, parts: int) -> list[int]:
     """Ascending values of ``col`` that cut its rows into at most ``parts`` even ranges. Reads that column alone."""
     steps = [i / parts for i in range(1, parts)]

@@ -7,16 +7,26 @@ from pyspark.sql import functions as F
 
 from semisort_engine.llm.common import settled
 
+#: Links of a node from which it may be a hub.
+HUB = 100
+
 
 def _both_ways(links: DataFrame) -> DataFrame:
     return links.select("a", "b").union(links.select(F.col("b").alias("a"), F.col("a").alias("b")))
 
 
-def _large_star(links: DataFrame) -> DataFrame:
+def _large_star(links: DataFrame, n_links: int) -> DataFrame:
     """Each node hands its larger neighbours to the least of its neighbours and itself."""
     near = _both_ways(links)
-    least = near.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("m"))
-    return near.filter("b > a").join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).filter("a <> b").distinct()
+    least = near.groupBy("a").agg(F.count("*").alias("n"), F.least(F.min("b"), F.col("a")).alias("m"))
+    # A hub's links go to the least by a broadcast: there are few hubs, and no task gets one whole.
+    width = int(links.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    hub = F.col("n") > max(HUB, 2 * n_links // (8 * width))
+    hubs = settled(least.filter(hub).select("a", F.col("m").alias("hub_m")))
+    up = near.filter("b > a").join(F.broadcast(hubs), "a", "left")
+    plain = up.filter("hub_m is null").join(least.filter(~hub), "a").select(F.col("b").alias("a"), F.col("m").alias("b"))
+    moved = plain.union(up.filter("hub_m is not null").select(F.col("b"), F.col("hub_m")))
+    return moved.filter("a <> b").distinct()
 
 
 def _small_star(links: DataFrame) -> DataFrame:
@@ -32,8 +42,8 @@ def connected_components(links: DataFrame) -> DataFrame:
     """``node, root``: every node that occurs in ``links`` (``a``, ``b``) and the smallest of its component.
 
     Rounds of large and small stars until the links don't change, which is when each node hangs on its root. A round's
-    sums are partial aggregates and its joins can be split, so a node with very many links doesn't fill one task.
-    Lineage is cut each round by a checkpoint in the shared folder.
+    sums are partial aggregates and nodes with very many links are joined by a broadcast, so none fills a task. Lineage is
+    cut each round by a checkpoint in the shared folder.
     """
 
     def mark(df: DataFrame) -> tuple:
@@ -42,7 +52,7 @@ def connected_components(links: DataFrame) -> DataFrame:
     links = settled(links.filter("a <> b"))
     before = mark(links)
     while before[0]:
-        links = settled(_small_star(_large_star(links)))
+        links = settled(_small_star(_large_star(links, before[0])))
         now = mark(links)
         if now == before:
             break

@@ -29,7 +29,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from semisort_engine.llm import shingle_sets
-from semisort_engine.llm.common import fan_out, long_array, settled, text_rows
+from semisort_engine.llm.common import fan_out, hot_join, long_array, settled, text_rows
 from semisort_engine.llm.components import connected_components
 
 BITS, SEED = 64, 42
@@ -360,11 +360,10 @@ def near_duplicates(df: DataFrame, k: int = 4, tau: int = 4, check_tau: int | No
     distinct = first.select(*keys)
     found = connected_components(links(distinct, tau, check_tau))
     label = F.coalesce("root", "fp")
-    named = first.join(found.withColumnRenamed("node", "fp"), "fp", "left").select("fp", label.alias("root"), "first")
+    named = settled(first.join(found.withColumnRenamed("node", "fp"), "fp", "left").select("fp", label.alias("root"), "first"))
     names = named.groupBy("root").agg(F.min("first").alias("component_id"))
-    # Settled, so that the last join has a plain exchange on both sides and a fingerprint of very many copies is split.
-    linked = settled(named.join(names, "root").groupBy("fp").agg(F.min("component_id").alias("component_id")))
-    return rows.select("doc_id", "fp").join(linked, "fp").select("doc_id", "fp", "component_id")
+    linked = settled(hot_join(named, settled(names), "root", "component_id").groupBy("fp").agg(F.min("component_id").alias("component_id")))
+    return hot_join(rows.select("doc_id", "fp"), linked, "fp", "component_id").select("doc_id", "fp", "component_id")
 
 
 def components(df: DataFrame) -> DataFrame:
@@ -388,11 +387,11 @@ def keep_first(df: DataFrame, k: int = 5) -> DataFrame:
     rows = text_rows(df).withColumn("th", F.xxhash64("text"))
     found = settled(shingle_sets.sketches(rows, hashes))
     label = F.coalesce("root", "node").alias("root")
-    named = found.select("doc_id", "th", "node").join(shingle_sets.components(rows, found, hashes), "node", "left").select("doc_id", "th", label)
-    named = settled(named)
+    linked = settled(shingle_sets.components(rows, found, hashes))
+    named = settled(hot_join(found.select("doc_id", "th", "node"), linked, "node", "root").select("doc_id", "th", label))
     firsts = named.groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "th")).alias("first"))
     stays = F.col("doc_id").eqNullSafe(F.col("first.doc_id")) & (F.col("th") == F.col("first.th"))
-    losers = named.join(firsts, "root").filter(~stays).select("doc_id", "th").distinct()
+    losers = hot_join(named, settled(firsts), "root", "first").filter(~stays).select("doc_id", "th").distinct()
     keyed = df.withColumn(th, F.xxhash64(F.coalesce("text", F.lit(""))))
 
     def matched(left: DataFrame, keys: DataFrame, how: str) -> DataFrame:
