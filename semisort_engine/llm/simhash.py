@@ -234,11 +234,8 @@ def in_blocks(rows: DataFrame) -> DataFrame:
     """Adds ``block``: a bucket of over ``BUCKET_ROWS`` entries is dealt out as all blocks of its standing entries
     against all blocks of its entries, which together compare the same pairs."""
     large = rows.groupBy("bucket").agg(F.count("*").alias("n")).filter(F.col("n") > BUCKET_ROWS)
-    large = large.select("bucket", F.ceil(F.col("n") / BUCKET_ROWS).cast("int").alias("s")).persist()
-    try:
-        found = large.count()
-    finally:
-        large.unpersist()
+    large = settled(large.select("bucket", F.ceil(F.col("n") / BUCKET_ROWS).cast("int").alias("s")))
+    found = large.count()
     if not found:
         return rows.select(F.lit(0).alias("block"), "bucket", "stands", F.lit(True).alias("is_any"), *[c for c in rows.columns if c not in ("bucket", "stands")])
     # At most (entries / BUCKET_ROWS) rows.
