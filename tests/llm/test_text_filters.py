@@ -81,14 +81,14 @@ def words(rng, n):
 def plain_leaks(docs, items):
     def shingles(t):
         w = "".join(c if c.isalnum() else " " for c in (t or "").lower()).split()
-        return {tuple(w[i : i + 5]) for i in range(len(w) - 4)} if len(w) >= 5 else ({("short", *w)} if w else set())
+        return w, {tuple(w[i : i + 5]) for i in range(len(w) - 4)}
 
     out = set()
     for i, t in docs:
-        d = shingles(t)
+        words_, d = shingles(t)
         for j, x in items:
-            s = shingles(x)
-            if s and len(s & d) >= 0.8 * len(s):
+            w, s = shingles(x)
+            if (s and len(s & d) >= 0.8 * len(s)) or (0 < len(w) < 5 and any(words_[k : k + len(w)] == w for k in range(len(words_)))):
                 out.add((i, j))
     return out
 
@@ -116,10 +116,51 @@ def test_leaks_equal_brute_force(spark):
     assert {(r.doc_id, r.item_id) for r in decontamination.leaks(d, b, items_at_once=25).collect()} == want
     kept = decontamination.clean(d, b)
     assert kept.columns == d.columns
-    assert {r.doc_id for r in kept.collect()} == {i for i, _ in docs} - {i for i, _ in want}
+    assert sorted((r.doc_id, r.text or "") for r in kept.collect()) == sorted((i, t or "") for i, t in docs if not plain_leaks([(i, t)], items))
     assert decontamination.leaks(d.limit(0), b).count() == decontamination.leaks(d, b.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("n", [1, 2, 3, 4, 5, 6])
+def test_short_items_inside_texts(spark, n):
+    """Items around the width of a shingle, inside a text, as the whole of one, and with a word changed."""
+    rng = random.Random(n)
+    w, around = words(rng, n), words(rng, 14)
+    docs = [(1, " ".join([*around[:7], *w, *around[7:]])), (2, " ".join(w).upper()), (3, " ".join([*around[:5], *w[:-1], "other", *around[5:]])), (4, " ".join(around)), (5, " ".join(reversed(w + around)))]
+    items = [(7, " ".join(w)), (8, " ".join(words(rng, 30)))]
+    d, b = spark.createDataFrame(docs, "doc_id bigint, text string"), spark.createDataFrame(items, "item_id bigint, text string")
+    got = {(r.doc_id, r.item_id) for r in decontamination.leaks(d, b).collect()}
+    assert got == plain_leaks(docs, items) and {(1, 7), (2, 7)} <= got
+
+
+def test_clean_drops_rows_and_not_ids(spark):
+    rng = random.Random(5)
+    item, a, b = (" ".join(words(rng, 40)) for _ in range(3))
+    rows = [(3, a), (3, f"{a} {item}"), (None, f"{b} {item}"), (None, b), (4, None), (5, ""), (3, a)]
+    got = decontamination.clean(spark.createDataFrame(rows, "doc_id bigint, text string"), spark.createDataFrame([(1, item)], "item_id bigint, text string"))
+    assert sorted(map(str, map(tuple, got.collect()))) == sorted(map(str, [(3, a), (3, a), (None, b), (4, None), (5, "")]))
+
+
+def test_repeated_rows_are_separate_notices(spark):
+    rng = random.Random(4)
+    prose = [(100 + i, " ".join(words(rng, 50))) for i in range(120)]
+    df = spark.createDataFrame([(1, "Released under the MIT License.")] * 3 + prose, "doc_id bigint, text string")
+    for frame in (df, df.repartition(3)):
+        got = [r for r in licences.licence_lines(frame).collect() if r.confirmed]
+        assert len(got) == 3 and len({r.chance for r in got}) == 1
+
+
+def test_language_sample_is_bounded(spark):
+    rows = [(None, "hello there " + str(i % 3), "en") for i in range(3000)] + [(None, f"bonjour {i}", "fr") for i in range(3000)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string, lang string")
+    seen, real = [], language.fit
+    try:
+        language.fit = lambda rows, seed=0: seen.append(len(rows)) or real(rows, seed)
+        language.train(df)
+    finally:
+        language.fit = real
+    assert 300 < seen[0] <= language.PER_LANGUAGE + 3
+
+
 def test_url_lists(spark):
     log = spark.createDataFrame(
         [("2024-01-05", "add", "host", "Bad.com", "x"), ("2024-02-01", "remove", "host", "bad.com", "x"), ("2024-03-01", "add", "host", "bad.com", "x"), ("2024-03-01", "add", "host", "bad.com", "x"),
