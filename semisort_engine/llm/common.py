@@ -12,6 +12,10 @@ from semisort_engine.session import settled, shared_folder
 
 __all__ = ["fan_out", "hot_join", "id_boundaries", "long_array", "new_path", "range_of", "settled", "shared_folder", "table", "text_rows", "written"]
 
+#: Ranges that a plan may name.
+MOST_RANGES = 1 << 16
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
@@ -54,7 +58,9 @@ def hot_join(rows: DataFrame, table: DataFrame, key: str, value: str) -> DataFra
 
 
 def id_boundaries(df: DataFrame, col: str, parts: int) -> list[int]:
-    """Ascending values of ``col`` that cut its rows into at most ``parts`` even ranges. Reads that column alone."""
+    """Ascending values of ``col`` that cut its rows into at most ``parts`` even ranges, and never more than
+    ``MOST_RANGES``, as a plan holds them. Reads that column alone."""
+    parts = min(parts, MOST_RANGES)
     steps = [i / parts for i in range(1, parts)]
     row = df.agg(F.percentile_approx(col, steps or [0.5], max(10_000, 10 * parts)).alias("q")).head()
     return sorted(set(row.q)) if row.q and steps else []

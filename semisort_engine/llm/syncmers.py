@@ -4,13 +4,15 @@ A k-mer of a text is kept as an *anchor* when the smallest of its inner s-mers (
 place. Whether a k-mer is kept depends on that k-mer alone, never on what surrounds it, so texts that share a passage
 share all the anchors inside it and the anchors' positions tell where the passage lies in each text.
 
-Letters of a k-mer are words; texts of at most ``SHORT_CHARS`` code points also get anchors over single code points, as
-they have too few words. A fingerprint keeps the ``SKETCH`` smallest anchor hashes of each kind: the bottom-k sketch of
-the anchor set, from which the Jaccard likeness of two anchor sets is estimated.
+Letters of a k-mer are words; inside words of at least ``LONG`` code points (scripts without blanks, encoded data) they
+are code points. A text whose anchors don't fill a sketch has too few words, whatever its length, and also gets anchors
+over all its code points. A fingerprint keeps the ``SKETCH`` smallest anchor hashes of each kind: the bottom-k sketch of
+the anchor set, from which the Jaccard likeness of two anchor sets is estimated, by code points if both texts have them.
 
 Nulls: a null text counts as empty. An empty text has an empty fingerprint, equal only to another empty one
 (likeness 1) and unlike any other (0). A text too short for a k-mer has one anchor, the hash of the whole text. Rows
-with equal or null ids are ordered by id (nulls first), then by text hash. Other columns of the input are ignored.
+are ordered by id (nulls first), then by text hash, and the first of them follows the last. Other columns of the input
+are ignored.
 """
 
 from __future__ import annotations
@@ -23,8 +25,7 @@ from semisort_engine.llm.common import fan_out, id_boundaries, long_array, range
 
 #: Words (or code points) in an s-mer and s-mers in a k-mer: words 2 of 5, code points 3 of 6.
 WORD_S, CHAR_S, INNER = 2, 3, 4
-SHORT_CHARS = 512
-SKETCH = 64
+SKETCH, LONG = 64, 24
 BLANKS = "[ \\t\\n\\x0B\\f\\r]+"
 
 
@@ -70,26 +71,30 @@ def _lowest(hashes: Column, whole: Column) -> Column:
     return F.slice(F.array_sort(F.array_distinct(short)), 1, SKETCH)
 
 
+def _kmers(smers: Column) -> Column:
+    return F.transform(_starts(smers), lambda i: _kmer(smers, i))
+
+
 def add_sketches(df: DataFrame, text_col: str, prefix: str) -> DataFrame:
-    """Adds ``{prefix}_words`` and ``{prefix}_chars`` (null for longer texts), both ``array<bigint>`` ascending.
+    """Adds ``{prefix}_words`` and ``{prefix}_chars`` (null for texts whose words fill a sketch), both ``array<bigint>``
+    ascending.
 
     Each step is a projection of its own: the arrays are computed once and referred to.
     """
-    text, n = F.col(text_col), F.length(F.col(text_col))
-    w, s, c = f"{prefix}_w", f"{prefix}_s", f"{prefix}_c"
-    points = F.encode(text, "UTF-32")
+    text = F.col(text_col)
+    w, s, c, long, k = (f"{prefix}_{x}" for x in ("w", "s", "c", "long", "k"))
+    words, chars = f"{prefix}_words", f"{prefix}_chars"
+    char_smers = lambda t: _char_smers(F.encode(t, "UTF-32"), F.length(t))
     return (
         df.withColumn(w, words_of(text))
         .withColumn(s, _word_smers(F.col(w)))
-        .withColumn(c, F.when(n <= SHORT_CHARS, _char_smers(points, n)))
-        .withColumn(f"{prefix}_at", _starts(F.col(s)))
-        .withColumn(f"{prefix}_cat", F.when(F.col(c).isNotNull(), _starts(F.col(c))))
-        .withColumn(f"{prefix}_words", _lowest(F.transform(f"{prefix}_at", lambda i: _kmer(F.col(s), i)), text))
-        .withColumn(
-            f"{prefix}_chars",
-            F.when(F.col(c).isNotNull(), _lowest(F.transform(f"{prefix}_cat", lambda i: _kmer(F.col(c), i)), text)),
-        )
-        .drop(w, s, c, f"{prefix}_at", f"{prefix}_cat")
+        .withColumn(long, F.transform(F.filter(w, lambda x: F.length(x) >= LONG), char_smers))
+        .withColumn(k, F.concat(_kmers(F.col(s)), F.flatten(F.transform(long, _kmers))))
+        .withColumn(words, _lowest(F.col(k), text))
+        .withColumn(c, F.when(F.size(words) < SKETCH, char_smers(text)))
+        .withColumn(chars, F.when(F.col(c).isNotNull(), _kmers(F.col(c))))
+        .withColumn(chars, F.when(F.col(c).isNotNull(), _lowest(F.col(chars), text)))
+        .drop(w, s, c, long, k)
     )
 
 
@@ -153,18 +158,22 @@ def with_next_text(docs: DataFrame) -> DataFrame:
     that each range holds the successor of its last row; no range waits for another.
     """
     spark = docs.sparkSession
-    about = docs.agg(F.count("*").alias("n"), F.min("doc_id").alias("first")).head()
+    about = docs.agg(F.count("*").alias("n"), F.min("doc_id").alias("first"), F.count("doc_id").alias("known")).head()
     bounds = id_boundaries(docs, "doc_id", fan_out(spark, about.n, 4000))
     own = range_of(F.col("doc_id"), bounds)
     heads = long_array(bounds)
     begins = (F.col("own") > 0) & (F.get(heads, F.col("own") - 1) == F.col("doc_id")) if bounds else F.lit(False)
-    first = F.lit(about.first).cast("bigint")
+    is_first = F.col("doc_id") == F.lit(about.first).cast("bigint")
+    if about.known < about.n:
+        # Rows without an id come first; of them the one with the least hash.
+        least = docs.filter("doc_id is null").agg(F.min(F.xxhash64("text"))).head()[0]
+        is_first = F.col("doc_id").isNull() & (F.xxhash64("text") == least)
     place = lambda at, guest, lap: F.struct(at.alias("part"), F.lit(guest).alias("guest"), F.lit(lap).alias("lap"))
     places = F.filter(
         F.array(
             place(F.col("own"), 0, 0),
             F.when(begins, place(F.col("own") - 1, 1, 0)),
-            F.when(F.col("doc_id") == first, place(F.lit(len(bounds)), 1, 1)),
+            F.when(is_first, place(F.lit(len(bounds)), 1, 1)),
         ),
         lambda x: x.isNotNull(),
     )

@@ -68,3 +68,79 @@ def test_edited_texts_and_odd_inputs(spark):
 def test_small_tables(spark, rows):
     got = syncmers.edited_likeness(frame(spark, rows)).collect()
     assert len(got) == len(rows)
+
+
+def hashes(spark, runs):
+    """xxhash64 as the engine has it, of rows of columns."""
+    runs = [tuple(r) for r in runs]
+    if not runs:
+        return []
+    cols = [f"c{i}" for i in range(len(runs[0]))]
+    df = spark.createDataFrame([(i, *r) for i, r in enumerate(runs)], ["i", *cols]).coalesce(1)
+    return [r.h for r in df.select("i", F.xxhash64(*cols).alias("h")).orderBy("i").collect()]
+
+
+def plain_kmers(spark, smers):
+    n = syncmers.INNER
+    kept = [smers[i : i + n] for i in range(len(smers) - n + 1) if min(smers[i : i + n]) in (smers[i], smers[i + n - 1])]
+    return hashes(spark, kept)
+
+
+def plain_char_kmers(spark, text):
+    if not text:
+        return []
+    grams = [text[i : i + 3] for i in range(max(1, len(text) - 2))]
+    return plain_kmers(spark, hashes(spark, [(bytearray(g.encode("utf-32-be")),) for g in grams]))
+
+
+def plain_sketch(spark, found, text):
+    if not found and text:
+        found = hashes(spark, [(text,)])
+    return sorted({(h & (1 << 64) - 1) >> 32 for h in found})[: syncmers.SKETCH]
+
+
+def plain_sketches(spark, text):
+    """(words, code points or None)"""
+    words = text.split()
+    pairs = hashes(spark, [(words[i], words[i + 1]) for i in range(len(words) - 1)])
+    found = plain_kmers(spark, pairs) + [h for w in words if len(w) >= syncmers.LONG for h in plain_char_kmers(spark, w)]
+    by_words = plain_sketch(spark, found, text)
+    return by_words, plain_sketch(spark, plain_char_kmers(spark, text), text) if len(by_words) < syncmers.SKETCH else None
+
+
+def plain_likeness(a, b):
+    (aw, ac), (bw, bc) = a, b
+    if not aw and not bw:
+        return 1.0
+    x, y = (ac, bc) if ac is not None and bc is not None else (aw, bw)
+    low = sorted({*x, *y})[: syncmers.SKETCH]
+    return len(set(low) & set(x) & set(y)) / len(low)
+
+
+def test_fingerprints_and_likeness_equal_a_plain_version(spark):
+    rng = random.Random(8)
+    word = lambda n: "".join(rng.choice("abcdefghijklmnop日本語") for _ in range(n))
+    texts = [" ".join(word(5) for _ in range(n)) for n in (3, 40, 130, 150, 600)] + [word(511), word(513), word(4000), f"{word(30)} {word(4)} {word(23)}", "ab", "", " ".join([word(24)] * 3)]
+    rows = list(enumerate(texts))
+    got = {r.doc_id: r for r in syncmers.edited_likeness(frame(spark, rows)).collect()}
+    edited = brute(rows)
+    for i, t in rows:
+        own, other, nxt = (plain_sketches(spark, x) for x in (t, edited[i], texts[(i + 1) % len(texts)]))
+        join = lambda x: "".join(f"{h:08x}" for h in x)
+        assert got[i].fingerprint == (f"w{join(own[0])}c{join(own[1] or [])}" if t else "")
+        assert got[i].near_edited == pytest.approx(plain_likeness(own, other))
+        assert got[i].near_next == pytest.approx(plain_likeness(own, nxt))
+
+
+@pytest.mark.parametrize("n", [512, 513, 60_000])
+def test_texts_without_blanks_of_any_length(spark, n):
+    rng = random.Random(n)
+    rows = [(i, "".join(rng.choice("abcdefghijklmnop") for _ in range(n))) for i in range(2)] + [(2, " ".join("w" + str(rng.randrange(10**6)) for _ in range(n // 4)))]
+    got = {r.doc_id: r for r in syncmers.edited_likeness(frame(spark, rows)).collect()}
+    assert got[0].near_edited > 0.35 and got[1].near_edited > 0.25 and max(r.near_next for r in got.values()) < 0.2
+
+
+def test_the_first_row_follows_the_last(spark):
+    rows = [(None, "first of all, as nulls are"), (3, "three"), (5, "x" * 8)]
+    got = {r.doc_id: r for r in syncmers.edited_likeness(frame(spark, rows)).collect()}
+    assert got[5].edited_sha256 == hashlib.sha256(b"xxxxxxfi").hexdigest()
