@@ -3,8 +3,8 @@
 Atomic groups (rows with equal texts) stand in one order: groups larger than an even share first, then by the hash of
 their text. A shard takes a contiguous run of
 groups; the largest shard is made as small as that allows: a binary search over the capacity, each trial checked
-greedily (fill a shard until the next group would overflow it), then cuts where the smallest feasible capacity puts
-them.
+greedily (fill a shard until the next group would overflow it), then cuts that keep the smallest feasible capacity, each
+as near to its even place as it can be.
 
 The groups never meet in one place. A first aggregate sums sizes by the leading bits of the hash (a fixed number of
 cells) and bounds the capacity from both sides; the greedy cuts of every capacity between those bounds fall into few
@@ -17,7 +17,7 @@ themselves. An empty table gives no rows. Other columns of the input are ignored
 
 from __future__ import annotations
 
-from bisect import bisect_right
+from bisect import bisect_left, bisect_right
 from itertools import accumulate
 
 from pyspark.sql import DataFrame
@@ -28,8 +28,8 @@ from semisort_engine.llm.common import fan_out, settled
 
 #: Cells of the first aggregate: four hexadecimal digits of the group's hash.
 CELL_DIGITS = 4
-#: Digits of a group's hash.
-KEY_DIGITS = 32
+#: Digits of a group's hash, and what stands behind all hashes.
+KEY_DIGITS, BEHIND = 32, "g"
 #: Rows in open cells up to which their groups are looked at singly; above, cells are cut finer first.
 GROUPS_AT_ONCE = 500_000
 
@@ -48,6 +48,27 @@ def greedy_cuts(sizes: list[int], capacity: int, shards: int) -> list[int] | Non
     return None
 
 
+def even_cuts(sizes: list[int], capacity: int, shards: int) -> list[int]:
+    """Cuts that keep ``capacity``, which must be feasible, each as near to its even place as that allows."""
+    ends = list(accumulate(sizes))
+    starts, total, n = [0, *ends], ends[-1], len(sizes)
+    # The first place of each cut from which the shards behind it still hold the rest.
+    first, at = [0] * (shards + 1), n
+    for k in range(shards - 1, 0, -1):
+        at = bisect_left(starts, starts[at] - capacity) if starts[at] > capacity else 0
+        first[k] = at
+    cuts, before = [], 0
+    for k in range(1, shards):
+        last = bisect_right(starts, starts[before] + capacity) - 1
+        low, want = max(first[k], before), k * total / shards
+        place = min(max(bisect_left(starts, want), low), last)
+        if place > low and want - starts[place - 1] < starts[place] - want:
+            place -= 1
+        cuts.append(place)
+        before = place
+    return cuts
+
+
 def smallest_capacity(sizes: list[int], shards: int, low: int = 0, high: int | None = None) -> int:
     """The least capacity at which ``shards`` contiguous runs hold ``sizes`` (all positive)."""
     low, high = max(low, max(sizes, default=0), -(-sum(sizes) // shards)), sum(sizes) if high is None else high
@@ -104,7 +125,7 @@ def assign_groups(rows: DataFrame, shards: int) -> tuple[list[str], int]:
         cells = sorted([*sums(part, digits), *((c, s) for c, s in cells if c not in closed)])
     sizes = [s for _, s in cells]
     capacity = smallest_capacity(sizes, shards)
-    return [cells[i][0] for i in greedy_cuts(sizes, capacity, shards)], capacity
+    return [cells[i][0] if i < len(cells) else BEHIND for i in even_cuts(sizes, capacity, shards)], capacity
 
 
 def large_groups(rows: DataFrame, shards: int) -> list[str]:

@@ -26,6 +26,25 @@ def test_smallest_capacity(sizes, shards):
     assert capacity == max(max(sizes), -(-sum(sizes) // shards)) or sharding.greedy_cuts(sizes, capacity - 1, shards) is None
 
 
+@settings(max_examples=100, deadline=None)
+@given(st.lists(st.integers(1, 50), min_size=1, max_size=60), st.integers(1, 8))
+def test_even_cuts_keep_the_capacity(sizes, shards):
+    capacity = sharding.smallest_capacity(sizes, shards)
+    cuts = sharding.even_cuts(sizes, capacity, shards)
+    assert len(cuts) == shards - 1 and cuts == sorted(cuts)
+    parts = [sum(sizes[a:b]) for a, b in zip([0, *cuts], [*cuts, len(sizes)])]
+    assert sum(parts) == sum(sizes) and max(parts) <= capacity
+
+
+def test_shards_are_even():
+    rng = random.Random(5)
+    sizes = [rng.randrange(50, 5000) for _ in range(4000)]
+    capacity = sharding.smallest_capacity(sizes, 16)
+    cuts = sharding.even_cuts(sizes, capacity, 16)
+    parts = [sum(sizes[a:b]) for a, b in zip([0, *cuts], [*cuts, len(sizes)])]
+    assert min(parts) > 0.98 * sum(sizes) / 16
+
+
 def texts(n=400):
     rng = random.Random(9)
     out = [" ".join(rng.choice(["the", "and", "über", "ñandú", "x1"]) for _ in range(rng.randrange(0, 300))) for _ in range(n)]
