@@ -2,8 +2,9 @@
 
 A text is lower-cased; everything but letters becomes one blank. Its subwords are the byte runs of ``GRAMS`` lengths,
 hashed to ``BUCKETS`` rows of an embedding. Their mean goes through a linear layer and a softmax. Both layers are
-trained by stochastic gradient descent in numpy on a bounded sample of labelled rows, taken by a hash of the id, up to
-``PER_LANGUAGE`` for each language. A part of the sample is held back: it sets the softmax temperature (least log loss)
+trained by stochastic gradient descent in numpy on a bounded sample of labelled rows, taken by a hash of id and text: at
+most ``PER_LANGUAGE`` for each language, ``IN_ALL`` together (20 at least for each of the most frequent languages), and
+``TRAIN_CHARS`` characters of each. A part of the sample is held back: it sets the softmax temperature (least log loss)
 and the score under which a text is rejected (``ACCEPTED`` of the held-back texts that are classed rightly pass).
 
 Prediction multiplies the two layers once, so a subword costs one look-up of a row with a number for each language;
@@ -22,11 +23,12 @@ import numpy as np
 import pyarrow as pa
 import regex
 from pyspark.sql import Column, DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 BUCKETS_LOG2, DIM, GRAMS = 16, 16, (2, 3, 4)
-#: Documents of each language, and of all together, that training may read.
-PER_LANGUAGE, IN_ALL = 600, 12_000
+#: Documents of each language, and of all together, that training may read, and characters of each.
+PER_LANGUAGE, IN_ALL, TRAIN_CHARS = 600, 12_000, 50_000
 EPOCHS, RATE, BATCH = 6, 0.5, 32
 #: Subwords of one document that a training step looks at, drawn anew each epoch.
 STEP_GRAMS = 400
@@ -158,18 +160,25 @@ def fit(rows: list[tuple[str, str]], seed: int = 0) -> Model:
 
 
 def train(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", per_language: int = PER_LANGUAGE) -> Model:
-    """Fits on about ``per_language`` rows of each language, taken by a hash of the id from all rows that may train."""
+    """Fits on at most ``per_language`` rows of each language, taken by a hash of id and text from all rows that may
+    train; rows that are equal in both count once."""
     may = df.filter(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull() & ~held_out(id_col))
     counts = {r.lang: r.n for r in may.groupBy(F.col(lang_col).alias("lang")).agg(F.count("*").alias("n")).collect()}
     if not counts:
         return fit([])
-    per_language = min(per_language, max(20, IN_ALL // len(counts)))
-    place = F.pmod(F.xxhash64(F.col(id_col)), F.lit(1 << 30)) / (1 << 30)
+    largest = sorted(counts, key=lambda x: (-counts[x], x))[: IN_ALL // 20]
+    per_language = min(per_language, max(20, IN_ALL // len(largest)))
+    turn = F.xxhash64(F.col(id_col), F.col(text_col))
+    place = F.pmod(turn, F.lit(1 << 30)) / (1 << 30)
     wanted = F.lit(False)
-    for lang, n in counts.items():
-        wanted = wanted | ((F.col(lang_col) == lang) & (place < per_language / n))
-    rows = may.filter(wanted).select(F.col(id_col).alias("i"), F.col(text_col).alias("t"), F.col(lang_col).alias("l")).collect()
-    return fit([(r.t, r.l) for r in sorted(rows, key=lambda r: (r.i is None, r.i, r.t))])
+    for lang in largest:
+        # A little more than is wanted; the first by the hash are taken.
+        wanted = wanted | ((F.col(lang_col) == lang) & (place < 1.2 * per_language / counts[lang]))
+    rows = may.filter(wanted).select(F.col(id_col).alias("i"), F.substring(F.col(text_col), 1, TRAIN_CHARS).alias("t"), F.col(lang_col).alias("l"), turn.alias("h"))
+    rows = rows.groupBy("l", "h").agg(F.min("i").alias("i"), F.min("t").alias("t"))
+    rank = F.row_number().over(W.partitionBy("l").orderBy("h"))
+    taken = rows.withColumn("r", rank).filter(F.col("r") <= per_language).select("i", "t", "l").collect()
+    return fit([(r.t, r.l) for r in sorted(taken, key=lambda r: (r.i is None, r.i, r.t))])
 
 
 def identify(df: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

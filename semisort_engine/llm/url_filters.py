@@ -23,7 +23,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 BIN_DAYS = 64
-#: Intervals that may be broadcast; a longer list is joined by shuffle.
+#: Rows, one for each bin of each interval, that may be broadcast; a longer list is joined by shuffle.
 BROADCAST_ROWS = 500_000
 
 # The dated list used by the query. (day, action, kind, pattern, category)
@@ -79,10 +79,11 @@ def evaluate(captures: DataFrame, log: DataFrame) -> DataFrame:
     """``page_id, url, fetched, blocked, categories`` of each capture (``page_id, url, fetched``)."""
     captures = captures.select("page_id", "url", "fetched")
     spans = intervals(log)
-    about = spans.agg(F.count("*").alias("n"), F.max(F.size(F.split("key", "/")) - 1).alias("levels")).head()
-    n, levels = about.n, about.levels or 0
     last = captures.agg(F.max("fetched").alias("d")).head().d
     until = F.coalesce(F.date_sub("closes", 1), F.lit(last).cast("date"))
+    bins = F.greatest(F.lit(0), _bin(until) - _bin(F.col("opens")) + 1)
+    about = spans.agg(F.sum(bins).alias("n"), F.max(F.size(F.split("key", "/")) - 1).alias("levels")).head()
+    n, levels = about.n or 0, about.levels or 0
     binned = spans.filter(F.lit(last is not None)).withColumn("until", until).filter("until >= opens").withColumn("bin", F.explode(F.sequence(_bin(F.col("opens")), _bin(F.col("until")))))
     if n <= BROADCAST_ROWS:
         binned = F.broadcast(binned)
