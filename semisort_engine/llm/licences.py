@@ -11,11 +11,12 @@ family with a calibrated chance of ``CERTAIN``, is *unknown*; so is one whose pr
 line resembles (word pairs in common, as a share of the shorter one's, at least ``RESEMBLES``).
 
 Training rows: the templates below, varied by dropped words and surrounding words, against lines of at most
-``SAMPLE_TEXTS`` texts of the corpus (taken by a hash of the text) that resemble no template, and sentences that speak
-of licences without being notices. Scoring uses no Python.
+``SAMPLE_TEXTS`` texts of the corpus (taken by a hash of the text; ``SAMPLE_LINES`` different lines at most, by a hash of
+the line, ``LINE_CHARS`` characters of each) that resemble no template, and sentences that speak of licences without
+being notices. Scoring uses no Python.
 
-Nulls: a null text counts as empty, and has no lines. Rows with equal ids are separate texts. A text without a notice
-has no row. With an empty table nothing is returned. Other columns are ignored.
+Nulls: a null text counts as empty, and has no lines. Rows with equal ids, and rows that are equal throughout, are
+separate texts. A text without a notice has no row. With an empty table nothing is returned. Other columns are ignored.
 """
 
 from __future__ import annotations
@@ -29,8 +30,11 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from semisort_engine.llm.common import long_array, settled, text_rows
+from semisort_engine.operators.semisort import order_is_repeatable
 
 SAMPLE_TEXTS, VARIANTS, CERTAIN, RESEMBLES = 400, 40, 0.5, 0.5
+#: Different lines of these texts that may train, and characters of each.
+SAMPLE_LINES, LINE_CHARS = 5_000, 2_000
 #: How many times the pairs of its best line a wrapped notice shares with its template.
 WIDER = 1.25
 #: Training lines without any feature.
@@ -207,8 +211,8 @@ def training_lines(df: DataFrame, seed: int = 0) -> tuple[list[tuple[list[int],
     families = sorted(TEMPLATES)
     n = df.count()
     sample = df.filter(F.pmod(F.xxhash64("text"), F.lit(1 << 30)) < (SAMPLE_TEXTS / max(n, 1)) * (1 << 30))
-    prose = sample.select(F.explode(F.split("text", "\n")).alias("line")).filter("line <> ''")
-    prose = [r.line for r in prose.select(F.substring("line", 1, 20_000).alias("line")).limit(20_000).collect()]
+    prose = sample.select(F.explode(F.split("text", "\n")).alias("line")).select(F.substring("line", 1, LINE_CHARS).alias("line"))
+    prose = [r.line for r in prose.filter("line <> ''").distinct().orderBy(F.xxhash64("line"), "line").limit(SAMPLE_LINES).collect()]
     notices = [(t, c + 1) for c, f in enumerate(families) for t in TEMPLATES[f]]
     pairs = {p for t, _ in notices for p in _word_pairs(t)}
     plain = [s for s in [*prose, *OTHER] if sum(p in pairs for p in _word_pairs(s)) < max(2, 0.3 * len(s.split()))]
@@ -247,7 +251,9 @@ def scan(df: DataFrame, model: Model | None = None, id_col: str = "doc_id", text
     schema = T.StructType([T.StructField("feature", T.LongType()), T.StructField("w", T.ArrayType(T.DoubleType()))])
     # As many rows as the templates have features: a fixed, small table.
     table = df.sparkSession.createDataFrame([(int(f), [float(v) for v in w]) for f, w in zip(model.features, model.weights)], schema)
-    cut = docs.select("doc_id", F.xxhash64("text").alias("row"), F.split("text", "\n").alias("lines"))
+    # Rows are numbered in the order of the scan; where a repeated task may see another order they are settled first.
+    docs = docs if order_is_repeatable(docs) else settled(docs)
+    cut = docs.select("doc_id", F.monotonically_increasing_id().alias("row"), F.split("text", "\n").alias("lines"))
     singles = cut.select("doc_id", "row", F.posexplode_outer("lines").alias("line", "notice")).withColumn("last", F.col("line"))
     lines = singles.unionByName(wrapped(cut))
     # Words are a column of their own, and explodes are outer ones: else the arrays are worked out again for each word.
