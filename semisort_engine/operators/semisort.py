@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import time
+import warnings
 from collections.abc import Iterator
 from dataclasses import dataclass, field, replace
 
@@ -322,13 +323,16 @@ def semisort(df: DataFrame, keys: list[str] | str, opts: SemisortOptions | None
         if not (over and slotted or opts.las_vegas and (bad or over)) or attempts >= opts.max_attempts:
             break
         opts, c = replace(opts, seed=opts.seed + 1), 2 * max(c, 1e-3)
+    crowded = max((b.s for b in plan.light), default=0) / p
+    if opts.hash_mode == "identity" and crowded > 2 * (opts.target_rows or even_target(df, n)):
+        warnings.warn(f"unhashed keys crowd: one range has about {crowded:.0f} records", stacklevel=2)
     if over and slotted:
         raise ValueError(f"{over} buckets hold more records than their arrays, after {attempts} attempts")
     trials = 0
     if slotted:
         routed, trials = in_slots(routed, plan, opts, n)
     # What the sort recomputes needn't be moved.
-    light_row = routed if opts.hash_mode != "xx" or opts.keep_internal else routed.drop(HASH)
+    light_row = routed if opts.hash_mode not in ("xx", "identity") or opts.keep_internal else routed.drop(HASH)
     moved = exchange(light_row, plan.partitions)
     if profile:
         at = time.time()

@@ -47,6 +47,18 @@ def interval_join(a: DataFrame, b: DataFrame, key: str, within: str = "1 hour",
     return left.join(right, F.expr(f"a.{key} = b.{key} AND b.ts >= a.ts AND b.ts <= a.ts + interval {within}"))
 
 
+def static_join(stream: DataFrame, table: DataFrame, key: str, how: str = "inner") -> DataFrame:
+    """Stream rows with the rows of a table that doesn't change, read anew for each micro-batch."""
+    return stream.join(table, key, how)
+
+
+def start(df: DataFrame, sink: Callable[[DataFrame, int], None], mode: str = "append", every: str | None = None) -> StreamingQuery:
+    """Runs a stream into ``sink`` (batch, number) in mode append, update or complete: over all that is there, or ``every``
+    interval for good."""
+    writer = df.writeStream.outputMode(mode).foreachBatch(sink)
+    return (writer.trigger(processingTime=every) if every else writer.trigger(availableNow=True)).start()
+
+
 class HeavyTracker(StatefulProcessor):
     """State: how often each key was sampled. Emits a key once, when it has been sampled more than ``delta`` times."""
 

@@ -48,6 +48,34 @@ def test_stream_join(spark, small, folder):
     assert got.count() == want
 
 
+def test_static_join_and_modes(spark, small, folder):
+    schema = read_table(spark, small, "events").schema
+    users = read_table(spark, small, "events").select("user_id").distinct().withColumn("known", F.lit(1)).filter("user_id < 5")
+    seen = []
+    streams.start(streams.static_join(streams.read_events(spark, folder, schema), users, "user_id"), lambda df, i: seen.append(df.count())).awaitTermination()
+    assert len(seen) == 3 and sum(seen) == read_table(spark, small, "events").filter("user_id < 5").count()
+    for mode in ("update", "complete"):
+        last = {}
+        counts = streams.read_events(spark, folder, schema).groupBy("event_type").count()
+        streams.start(counts, lambda df, i: last.update({r.event_type: r["count"] for r in df.collect()}), mode).awaitTermination()
+        assert sum(last.values()) == 1000
+
+
+def test_missing_parts_are_told_from_broken_ones():
+    assert entry._optional("semisort_engine.llm.no_such_module") is None
+    real = entry.import_module
+
+    def broken(name):
+        return real("no_such_library")
+
+    entry.import_module = broken
+    try:
+        with pytest.raises(ModuleNotFoundError):
+            entry._optional("semisort_engine.llm.queries")
+    finally:
+        entry.import_module = real
+
+
 def test_heavy_tracker(spark, small, folder):
     spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
     try:
