@@ -125,10 +125,18 @@ def options(spark: SparkSession, d: str) -> Rows:
     for name, df in representative(spark, d):
         for variant, more in tried.items():
             opts = replace(SemisortOptions(), **more)
-            got = semisort(df, "key", replace(opts, placement="probe"))
+            got = semisort(df, "key", replace(opts, las_vegas=True, max_attempts=1))
             yield {"input": name, "options": variant, "seconds": timed(df, opts)} | {k: got.report[k] for k in ("n_heavy_keys", "n_light_buckets", "space_ratio", "overflow_buckets")}
 
 
+def slots(spark: SparkSession, d: str) -> Rows:
+    """Slots given by probing and by rounds, the heavy arrays packed by intervals: extra probes, rounds, space."""
+    for name, df in representative(spark, d, 2_000):
+        for way in ("probe", "rounds"):
+            got = semisort(df, "key", placement=way, pack_mode="intervals", with_pos=True, row_id="rid")
+            yield {"input": name, "placement": way, "rows": got.df.count()} | {k: got.report[k] for k in ("trials", "space_ratio", "sum_capacity")}
+
+
 def bounds(spark: SparkSession, d: str) -> Rows:
     """Keys with more records than their bound, over twenty seeds and several natural keys."""
     for table, key, rid in (("events", "user_id", "event_id"), ("orders", "o_custkey", "o_orderkey"), ("documents", "lang", "doc_id")):
@@ -142,11 +150,11 @@ def clustered(spark: SparkSession, d: str) -> Rows:
     for name, df in representative(spark, d):
         ordered = dense_positions(df.repartition(1).sortWithinPartitions("key")).drop("rid").withColumnRenamed("pos", "rid").cache()
         for mode in ("bernoulli", "strata"):
-            got = semisort(ordered, "key", SemisortOptions(sample_mode=mode, row_id="rid", placement="probe"))
+            got = semisort(ordered, "key", SemisortOptions(sample_mode=mode, row_id="rid", las_vegas=True, max_attempts=1))
             yield {"input": name, "sampling": mode} | {k: got.report[k] for k in ("n_sample", "n_heavy_keys", "overflow_buckets")}
 
 
-EXPERIMENTS = {f.__name__: f for f in (distributions, threads, once, phases, sizes, rivals, options, bounds, clustered)}
+EXPERIMENTS = {f.__name__: f for f in (distributions, threads, once, phases, sizes, rivals, options, slots, bounds, clustered)}
 
 
 def main(name: str, d: str = "/root/testdata/sf0.1") -> None:

@@ -232,3 +232,13 @@ def test_touches_are_linear():
         assert measures.touches(m, 2000, 125) / 2000 == pytest.approx(measures.touches(m, 200_000, 12_500) / 200_000)
     assert measures.touches("semisort", 10**6, 62_500) < measures.touches("radix", 10**6)
     assert measures.expected_collisions(10**9, 64) == pytest.approx(0.027, abs=0.001)
+
+
+def test_experiments_give_their_rows(spark, small):
+    from semisort_engine import experiments
+
+    assert {r["input"] for r in experiments.once(spark, small)} == {"uniform", "exponential"}
+    for r in experiments.phases(spark, small):
+        assert 99 < sum(v for k, v in r.items() if k.endswith("_pct")) < 101
+    assert [r["placement"] for r in experiments.slots(spark, small)] == ["probe", "rounds"] * 2
+    assert all(r["n_sample"] > 0 for r in experiments.clustered(spark, small))
