@@ -143,9 +143,10 @@ def large_groups(rows: DataFrame, shards: int) -> list[str]:
 
 
 def slots(rows: DataFrame, n: int, rows_each: int = 20_000) -> DataFrame:
-    """Adds ``slot``, gapless from 0 in each ``shard``, by two steps: counts of small cells, then places in them."""
+    """Adds ``slot``, gapless from 0 in each ``shard``, by two steps: counts of small cells, then places in them. ``rows``
+    are settled: a row's place in them, which stays the same, deals rows that are equal throughout over the cells."""
     width = max(1, fan_out(rows.sparkSession, n, rows_each))
-    rows = rows.withColumn("cell", F.pmod(F.xxhash64("doc_id", "gkey"), F.lit(width)))
+    rows = rows.withColumn("cell", F.pmod(F.xxhash64("doc_id", "gkey", F.monotonically_increasing_id()), F.lit(width)))
     counts = rows.groupBy("shard", "cell").agg(F.count("*").alias("n"))
     before = W.partitionBy("shard").orderBy("cell").rowsBetween(W.unboundedPreceding, -1)
     bases = counts.select("shard", "cell", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("base"))
