@@ -40,11 +40,19 @@ def _word_smers(words: Column) -> Column:
     )
 
 
-def _char_smers(code_points: Column, length: Column) -> Column:
-    """``code_points``: four bytes each, so that a place is found without a scan."""
+def _char_smers(texts: Column) -> Column:
+    """For each of an array of texts the hashes of its runs of ``CHAR_S`` code points.
+
+    Code points are written as four bytes each, so that a place is found without a scan; a transform of its own does that
+    once for a text, where an expression inside the inner lambda would be worked out for every place.
+    """
+    points = F.transform(texts, lambda t: F.encode(t, "UTF-32"))
     return F.transform(
-        F.sequence(F.lit(0), F.greatest(length - CHAR_S, F.lit(0))),
-        lambda i: F.xxhash64(F.substring(code_points, i * 4 + 1, F.lit(4 * CHAR_S))),
+        points,
+        lambda b: F.transform(
+            F.sequence(F.lit(0), F.greatest((F.octet_length(b) / 4).cast("int") - CHAR_S, F.lit(0))),
+            lambda i: F.xxhash64(F.substring(b, i * 4 + 1, F.lit(4 * CHAR_S))),
+        ),
     )
 
 
@@ -84,14 +92,13 @@ def add_sketches(df: DataFrame, text_col: str, prefix: str) -> DataFrame:
     text = F.col(text_col)
     w, s, c, long, k = (f"{prefix}_{x}" for x in ("w", "s", "c", "long", "k"))
     words, chars = f"{prefix}_words", f"{prefix}_chars"
-    char_smers = lambda t: _char_smers(F.encode(t, "UTF-32"), F.length(t))
     return (
         df.withColumn(w, words_of(text))
         .withColumn(s, _word_smers(F.col(w)))
-        .withColumn(long, F.transform(F.filter(w, lambda x: F.length(x) >= LONG), char_smers))
+        .withColumn(long, _char_smers(F.filter(w, lambda x: F.length(x) >= LONG)))
         .withColumn(k, F.concat(_kmers(F.col(s)), F.flatten(F.transform(long, _kmers))))
         .withColumn(words, _lowest(F.col(k), text))
-        .withColumn(c, F.when(F.size(words) < SKETCH, char_smers(text)))
+        .withColumn(c, F.when(F.size(words) < SKETCH, F.get(_char_smers(F.array(text)), F.lit(0))))
         .withColumn(chars, F.when(F.col(c).isNotNull(), _kmers(F.col(c))))
         .withColumn(chars, F.when(F.col(c).isNotNull(), _lowest(F.col(chars), text)))
         .drop(w, s, c, long, k)
