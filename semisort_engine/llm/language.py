@@ -4,8 +4,12 @@ A text is lower-cased; everything but letters becomes one blank. Its subwords ar
 hashed to ``BUCKETS`` rows of an embedding. Their mean goes through a linear layer and a softmax. Both layers are
 trained by stochastic gradient descent in numpy on a bounded sample of labelled rows, taken by a hash of id and text: at
 most ``PER_LANGUAGE`` for each language, ``IN_ALL`` together (20 at least for each of the most frequent languages), and
-``TRAIN_CHARS`` characters of each. A part of the sample is held back: it sets the softmax temperature (least log loss)
-and the score under which a text is rejected (``ACCEPTED`` of the held-back texts that are classed rightly pass).
+``TRAIN_CHARS`` characters of each. A part of the sample is held back: it sets the softmax temperature (least log loss).
+
+The score under which a text is rejected is calibrated on both sides. How texts in a language that wasn't learned score is
+seen by fitting ``FOLDS`` more models, each without some of the languages, and scoring those languages' texts: ``REFUSED``
+of them should be rejected. But ``ACCEPTED`` of the held-back texts that are classed rightly must pass, which takes
+precedence. Fewer than three languages leave no such model (a lone language always scores 1); the second rule alone holds.
 
 Prediction multiplies the two layers once, so a subword costs one look-up of a row with a number for each language;
 whole texts are scored, in pieces of bounded memory.
@@ -32,7 +36,9 @@ PER_LANGUAGE, IN_ALL, TRAIN_CHARS = 600, 12_000, 50_000
 EPOCHS, RATE, BATCH = 6, 0.5, 32
 #: Subwords of one document that a training step looks at, drawn anew each epoch.
 STEP_GRAMS = 400
-ACCEPTED = 0.999
+ACCEPTED, REFUSED, FOLDS = 0.999, 0.9, 4
+#: The models without some languages see every so many-th row of the sample.
+FOLD_SHARE = 3
 UND = "und"
 _NOT_LETTERS = regex.compile(r"[^\p{L}\p{M}]+")
 _LETTER = regex.compile(r"\p{L}")
@@ -107,9 +113,34 @@ def softmax(x: np.ndarray) -> np.ndarray:
 def fit(rows: list[tuple[str, str]], seed: int = 0) -> Model:
     """``rows``: (text, language), in any fixed order."""
     rows = [(t, l) for t, l in rows if t and _LETTER.search(t)]
+    model, right = fit_layers(rows, seed)
+    if len(right):
+        bounds = [np.quantile(right, 1 - ACCEPTED)]
+        strange = scores_of_unlearned(rows, model.languages, seed)
+        if strange:
+            bounds.append(np.quantile(strange, REFUSED))
+        model.reject_below = float(min(bounds))
+    return model
+
+
+def scores_of_unlearned(rows: list[tuple[str, str]], languages: list[str], seed: int) -> list[float]:
+    """Scores of texts of some languages under a model of the others, for each fold of languages."""
+    found: list[float] = []
+    rows = rows[::FOLD_SHARE]
+    for fold in range(min(FOLDS, len(languages))):
+        gone = set(languages[fold::FOLDS])
+        if len(languages) - len(gone) < 2:
+            continue
+        model, _ = fit_layers([(t, l) for t, l in rows if l not in gone], seed)
+        found += [model.predict(t)[1] for t, l in rows if l in gone]
+    return found
+
+
+def fit_layers(rows: list[tuple[str, str]], seed: int) -> tuple[Model, np.ndarray]:
+    """A model that rejects nothing yet, and the scores of the held-back texts that it classes rightly."""
     languages = sorted({l for _, l in rows})
     if not languages:
-        return Model([], np.zeros((1 << BUCKETS_LOG2, 0), np.float32), np.zeros(0))
+        return Model([], np.zeros((1 << BUCKETS_LOG2, 0), np.float32), np.zeros(0)), np.zeros(0)
     rng = np.random.default_rng(seed)
     order = rng.permutation(len(rows))
     n_back = len(rows) // 5 if len(rows) >= 20 else 0
@@ -144,7 +175,7 @@ def fit(rows: list[tuple[str, str]], seed: int = 0) -> Model:
     if back:
         logits = np.array([model.logits(t) for t, _ in back])
         truth = np.array([languages.index(l) for _, l in back])
-        
+
         def loss(t: float) -> float:
             # smoothed labels: separable rows would ask for certainty without bound
             p = np.log(np.maximum(softmax(logits / t), 1e-12))
@@ -152,11 +183,8 @@ def fit(rows: list[tuple[str, str]], seed: int = 0) -> Model:
 
         model.temperature = float(min(np.geomspace(0.05, 5, 60), key=loss))
         p = softmax(logits / model.temperature)
-        right = p.argmax(axis=1) == truth
-        if right.any():
-            # never above one half: a text with a likelier language than all others together stays
-            model.reject_below = float(min(np.quantile(p.max(axis=1)[right], 1 - ACCEPTED), 0.5))
-    return model
+        return model, p.max(axis=1)[p.argmax(axis=1) == truth]
+    return model, np.zeros(0)
 
 
 def train(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", per_language: int = PER_LANGUAGE) -> Model:

@@ -18,6 +18,23 @@ def test_language_is_learnt(spark, medium):
     assert kept.columns == docs.columns and kept.count() >= 0.99 * docs.count()
 
 
+@pytest.mark.parametrize("unlearned", ["de", "en", "es", "fr"])
+def test_unlearned_languages_are_rejected(spark, medium, unlearned):
+    docs = table(spark, medium, "documents")
+    model = language.train(docs.filter(F.col("lang") != unlearned))
+    found = language.identify(docs, model).join(docs.select("doc_id", "lang"), "doc_id").filter(language.held_out())
+    strange, known = found.filter(F.col("lang") == unlearned), found.filter(F.col("lang") != unlearned)
+    assert strange.filter("rejected").count() >= 0.8 * strange.count() > 0
+    assert known.filter("not rejected").count() >= 0.98 * known.count()
+
+
+def test_language_threshold_needs_no_third_language():
+    model = language.fit([("abc def " * 20, "a"), ("xyz uvw " * 20, "b")] * 15)
+    assert not language.scores_of_unlearned([("abc", "a"), ("xyz", "b")], ["a", "b"], 0)
+    assert 0 < model.reject_below <= 1 and not model.predict("abc def " * 20)[2]
+    assert language.fit([("abc def " * 20, "a")] * 30).predict("abc def")[2] is False
+
+
 def test_language_odd_rows(spark):
     schema = "doc_id bigint, text string, lang string, lang_pred string"
     rows = [(1, "hello there my friend", "en", "x"), (3, "bonjour mon ami cher", "fr", "x"), (8, None, "en", "x"), (9, "12 3!", "fr", "x"), (10, "ami", None, "x"), (None, "hello", None, "x"), (11, "hello " * 100_000, None, "x")]
