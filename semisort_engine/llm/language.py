@@ -168,9 +168,11 @@ def fit_layers(rows: list[tuple[str, str]], seed: int) -> tuple[Model, np.ndarra
             out -= rate * p.T @ mean
             bias -= rate * p.mean(axis=0)
             # a document's gradient goes to each of its subwords; a subword of many documents takes their mean
-            move = np.zeros_like(emb)
-            np.add.at(move, flat, np.repeat(back_to, sizes, axis=0).astype(np.float32))
-            emb -= rate * move / np.maximum(np.bincount(flat, minlength=len(emb)), 1)[:, None].astype(np.float32)
+            by_bucket = np.argsort(flat, kind="stable")
+            sorted_flat = flat[by_bucket]
+            first = np.flatnonzero(np.diff(sorted_flat.astype(np.int64), prepend=-1))
+            move = np.add.reduceat(np.repeat(back_to, sizes, axis=0).astype(np.float32)[by_bucket], first, axis=0)
+            emb[sorted_flat[first]] -= rate * move / np.diff(first, append=len(flat))[:, None].astype(np.float32)
     model = Model(languages, (emb @ out.T).astype(np.float32), bias.astype(np.float64))
     if back:
         logits = np.array([model.logits(t) for t, _ in back])
