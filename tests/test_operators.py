@@ -160,6 +160,30 @@ def test_map_reduce_with_functions(spark, small):
         assert len(got) == len(want) and {r.w: r.n for r in got} == want
 
 
+def test_map_reduce_with_functions_of_many_groups(spark):
+    """Groups over several batches, null keys and a hot key; one call takes many groups."""
+    rows = [(i % 97 if i % 5 else None, "hot" if i % 3 else f"t{i % 7}", i) for i in range(4000)]
+    df = spark.createDataFrame(rows + [(1, "hot", i) for i in range(2000)], "k int, t string, v bigint").repartition(3)
+
+    def add(g):
+        return g.groupby(["k", "t"], sort=False, dropna=False, as_index=False).agg(n=("n", "sum"), v=("v", "max"))
+
+    def reduce_(g):
+        return add(g).assign(groups=g.groupby(["k", "t"], dropna=False).ngroups)
+
+    mapper = lambda d: d.select("k", "t", F.lit(1).cast("bigint").alias("n"), "v")
+    want = {(r.k, r.t): (r.n, r.v) for r in df.groupBy("k", "t").agg(F.count("*").alias("n"), F.max("v").alias("v")).collect()}
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "50")
+    try:
+        for combiner in (None, add):
+            got = relational.map_reduce_groups(df, mapper, ["k", "t"], reduce_, "k double, t string, n bigint, v bigint, groups bigint", combiner, many=True).collect()
+            assert len(got) == len(want)
+            assert {(None if r.k is None or pd.isna(r.k) else int(r.k), r.t): (r.n, r.v) for r in got} == want
+            assert max(r.groups for r in got) > 1
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+
+
 def test_products_are_refused_when_large(spark):
     assert relational.product(spark.range(5), spark.range(3).withColumnRenamed("id", "x")).count() == 15
     with pytest.raises(ValueError):
