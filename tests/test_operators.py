@@ -131,6 +131,20 @@ def test_joins_with_a_hot_key_on_either_side(spark, how):
     assert order(got) == order(want)
 
 
+@pytest.mark.parametrize("target", [None, 30])
+def test_pairs_are_counted_by_the_joins_cells(spark, target):
+    """Hot on both sides, on one, on neither, and nulls; and a key with far more pairs than could be made."""
+    rng = random.Random(13)
+    a = [(rng.choice([1, 2, None]), i % 50) for i in range(300)] + [(3, 1)] * 200 + [(8, i) for i in range(20)]
+    b = [(rng.choice([1, 2, 5, None]), i) for i in range(300)] + [(3, 0), (8, 0)]
+    left, right = spark.createDataFrame(a, "k int, x int").repartition(3), spark.createDataFrame(b, "k int, y int").repartition(3)
+    got = {r.k: r.n for r in relational.semisort_join_count(left, right, ["k"], target).collect()}
+    want = {r.k: r.n for r in relational.semisort_join(left, right, ["k"], target_rows=target).groupBy("k").agg(F.count("*").alias("n")).collect()}
+    assert got == want == {k: sum(x == k for x, _ in a) * sum(y == k for y, _ in b) for k in (1, 2, 3, 8)}
+    hot = spark.range(400_000).select(F.lit("k").alias("k"), "id")
+    assert [r.n for r in relational.semisort_join_count(hot, hot, ["k"]).collect()] == [160_000_000_000]
+
+
 def test_a_hot_right_key_is_spread_by_one_exchange_a_side(spark, medium):
     line = tables.read_table(spark, medium, "lineitem").select(F.col("l_linenumber").alias("k"), "l_orderkey")
     few = spark.createDataFrame([(1, "a"), (2, "b")], "k int, name string")
