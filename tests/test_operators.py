@@ -1,6 +1,7 @@
 """Building blocks, placement, integer sorts, rivals and relational operators against plain Python."""
 
 import random
+import time
 
 import numpy as np
 import pandas as pd
@@ -106,6 +107,27 @@ def test_sorting_rivals_agree(spark, small):
     assert orders[0] == orders[1] == orders[2] == sorted(orders[0])
 
 
+def test_rounds_in_tasks_fill_slots_once(spark):
+    """Buckets that are full, of one record, and large; a few jobs in place of some for each round."""
+    rows = [(b, 1000 * b + i, c) for b, m, c in ((1, 1, 1), (2, 64, 64), (3, 700, 1024), (4, 30, 64), (9, 400, 512)) for i in range(m)]
+    df = spark.createDataFrame(rows, "bucket int, rid bigint, capacity bigint").repartition(3)
+    got = placement.place_rounds_in_tasks(df, len(rows), 10).collect()
+    wide = {b: c for b, _, c in rows}
+    assert sorted(r.rid for r in got) == sorted(r for _, r, _ in rows)
+    assert len({(r.bucket, r.slot) for r in got}) == len(rows) and all(0 <= r.slot < wide[r.bucket] for r in got)
+    # A block places at most one record a round.
+    assert max(r.round for r in got) >= 9
+    assert got and placement.place_rounds_in_tasks(df.limit(0), 0, 10).count() == 0
+
+
+def test_constant_arrays_cross_at_once(spark):
+    values = np.arange(1 << 16)
+    began = time.time()
+    got = spark.range(3).select(F.get(primitives.constant_array(values, "int"), (F.col("id") * 30000).cast("int")).alias("v")).collect()
+    assert [r.v for r in got] == [0, 30000, 60000] and time.time() - began < 5
+    assert spark.range(1).select(F.size(primitives.constant_array(np.array([])))).head()[0] == 0
+
+
 @pytest.mark.parametrize("how", ["inner", "left", "right", "full", "semi", "anti"])
 def test_joins(spark, how):
     rng = random.Random(7)
