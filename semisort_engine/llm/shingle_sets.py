@@ -1,6 +1,7 @@
 """Groups of texts whose sets of word shingles have an exact Jaccard similarity of at least ``ALIKE``.
 
-Texts with equal sets are one node. Candidates are nodes that agree on all ``ROWS`` MinHash values of one of ``BANDS``
+Texts with equal sets are one node. Candidates come from the caller's own search, and from bands for pairs that it can't
+reach: nodes that agree on all ``ROWS`` MinHash values of one of ``BANDS``
 bands and on at least ``AGREE`` of all ``BANDS * ROWS`` values (their lowest bytes): a pair alike by exactly 0.8 shares
 no band with chance (1 - 0.8^5)^20, 4 in ten thousand, and agrees on fewer values with chance 1 in ten thousand,
 whatever its length; a more alike pair is missed less often. Candidates that hang together form groups, to which each
@@ -52,22 +53,25 @@ def band_keys(least: np.ndarray) -> np.ndarray:
     return (least.reshape(BANDS, ROWS) * _COMBINE).sum(axis=1, dtype=np.uint64) ^ _BAND
 
 
-def sketches(rows: DataFrame, hashes: Callable[[str], np.ndarray]) -> DataFrame:
-    """``doc_id, th, node, size, bands, signature`` of ``rows`` (``doc_id, th, text``); ``node`` stands for the text's set.
-    An empty set has no band."""
-    schema = "doc_id bigint, th bigint, node bigint, size bigint, bands array<bigint>, signature binary"
+def sketches(rows: DataFrame, hashes: Callable[[str], np.ndarray], prints: Callable[[np.ndarray], tuple[int, int]]) -> DataFrame:
+    """``doc_id, th, node, size, bands, signature, fp, check`` of ``rows`` (``doc_id, th, text``); ``node`` stands for the
+    text's set, of which ``prints`` gives the two last words. An empty set has no band."""
+    schema = "doc_id bigint, th bigint, node bigint, size bigint, bands array<bigint>, signature binary, fp bigint, check bigint"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             node, size, bands, signature = np.empty(len(b), "<u8"), np.empty(len(b), np.int64), [], []
+            words = np.empty((2, len(b)), "<u8")
             for i, text in enumerate(b.column(2)):
                 s = np.unique(hashes(text.as_py()))
                 least = minima(s)
                 node[i], size[i] = xxhash.xxh64_intdigest(s.tobytes()), len(s)
                 bands.append(band_keys(least).view("<i8") if len(s) else [])
                 signature.append(least.astype(np.uint8).tobytes())
+                words[:, i] = prints(s)
             columns = [b.column(0), b.column(1), pa.array(node.view("<i8")), pa.array(size), pa.array(bands, pa.list_(pa.int64())), pa.array(signature, pa.binary())]
-            yield pa.RecordBatch.from_arrays(columns, ["doc_id", "th", "node", "size", "bands", "signature"])
+            columns += [pa.array(w.view("<i8")) for w in words]
+            yield pa.RecordBatch.from_arrays(columns, ["doc_id", "th", "node", "size", "bands", "signature", "fp", "check"])
 
     return rows.select("doc_id", "th", "text").mapInArrow(run, schema)
 
@@ -211,17 +215,18 @@ def links_within(rows: DataFrame, n: int, most: int) -> DataFrame:
     return found.union(_closed(_dealt(met, n)))
 
 
-def components(rows: DataFrame, found: DataFrame, hashes: Callable[[str], np.ndarray]) -> DataFrame:
-    """``node, root`` of each node with a link. ``found`` is ``sketches(rows)``, settled."""
-    nodes = settled(found.groupBy("node").agg(F.min(F.struct("doc_id", "th", "size", "bands", "signature")).alias("x")).select("node", "x.*"))
+def components(rows: DataFrame, found: DataFrame, hashes: Callable[[str], np.ndarray], search: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """``node, root`` of each node with a link. ``found`` is ``sketches(rows)``, settled; ``search`` gives candidate links
+    ``a, b`` of nodes (``node, size, fp, check``)."""
+    nodes = settled(found.groupBy("node").agg(F.min(F.struct("doc_id", "th", "size", "bands", "signature", "fp", "check")).alias("x")).select("node", "x.*"))
+    candidates = search(nodes.select("node", "size", "fp", "check"))
     # Nodes that share a bucket; most buckets have one node and end here.
     spread = nodes.select("node", F.explode("bands").alias("key"))
     shared = spread.groupBy("key").agg(F.count("*").alias("n_key")).filter("n_key > 1")
     pairs = settled(hot_join(spread, shared, "key", "n_key").filter("n_key is not null"))
     about = pairs.agg(F.count("*").alias("n"), F.max("n_key").alias("most")).head()
-    if not about.n:
-        return pairs.select("node", F.col("node").alias("root")).limit(0)
-    candidates = links_within(pairs.join(nodes.select("node", "size", "signature"), "node"), about.n, about.most)
+    if about.n:
+        candidates = candidates.union(links_within(pairs.join(nodes.select("node", "size", "signature"), "node"), about.n, about.most))
     grouped = connected_components(candidates)
     sizes = grouped.groupBy("root").agg(F.count("*").alias("n_key"))
     grouped = settled(hot_join(settled(grouped), sizes, "root", "n_key").select(F.col("root").alias("key"), "n_key", "node"))

@@ -41,6 +41,8 @@ BUCKET_ROWS = 200_000
 PART_AT = 58
 #: Comparisons done in one numpy step.
 STEP = 1 << 18
+#: Candidates of the pipeline's stage: bits that may differ of the fingerprint, and of it and the check word.
+NEAR_BITS, NEAR_CHECK_BITS = 12, 25
 
 
 def shingle_hashes(text: str, k: int) -> np.ndarray:
@@ -369,12 +371,30 @@ def components(df: DataFrame) -> DataFrame:
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+def both_words(hashes: np.ndarray) -> tuple[int, int]:
+    """The fingerprint and the check word."""
+    return majority(hashes), majority(_remixed(hashes))
+
+
+def candidate_links(nodes: DataFrame) -> DataFrame:
+    """``a, b``: links of ``nodes`` (``node, size, fp, check``) whose closure is that of all pairs with fingerprints (and
+    check words) that differ in few bits, by the pigeonhole search. A fingerprint's least node stands for it."""
+    words = nodes.filter("size > 0").select("node", "fp", "check")
+    heads = settled(words.groupBy("fp").agg(F.min("node").alias("head"), F.count("*").alias("n")))
+    near = settled(links(settled(words.select("fp", "check").distinct()), NEAR_BITS, NEAR_CHECK_BITS))
+    a, b = (heads.select(F.col("fp").alias(x), F.col("head").alias(f"{x}_head")) for x in ("a", "b"))
+    apart = near.join(a, "a").join(b, "b").select(F.col("a_head").alias("a"), F.col("b_head").alias("b"))
+    equal = hot_join(words, heads.filter("n > 1"), "fp", "head").filter("head is not null").select(F.col("node").alias("a"), F.col("head").alias("b"))
+    return apart.union(equal)
+
+
 def keep_first(df: DataFrame, k: int = 5) -> DataFrame:
     """``df`` without the documents that have a near copy with a smaller id; one document of each group stays.
 
-    Near copies are texts whose sets of five-word shingles have a Jaccard similarity of at least 0.8, tested on the whole
-    sets. Hamming distance can't find them all: at 0.8 it takes 19 of 64 bits to miss one pair in a thousand, and so many
-    make the pigeonhole search one of all pairs; candidates come from MinHash bands instead.
+    Near copies are texts whose sets of five-word shingles have a Jaccard similarity of at least 0.8. Candidates come from
+    the pigeonhole search over the sets' fingerprints, and each link is tested on the whole sets. Hamming distance can't
+    reach all such pairs: at 0.8 it takes 19 of 64 bits to miss one pair in a thousand, and so many make the search one of
+    all pairs. MinHash bands add the candidates beyond ``NEAR_BITS``.
 
     A row is known by its id and its text's hash: different texts that share an id are separate documents, and rows equal
     in both are one (of those that differ in other columns the least stays). A null id comes after all others. Of a group
@@ -382,9 +402,9 @@ def keep_first(df: DataFrame, k: int = 5) -> DataFrame:
     """
     hashes, th = partial(shingle_hashes, k=k), "text_hash_of_row"
     rows = text_rows(df).withColumn("th", F.xxhash64("text"))
-    found = settled(shingle_sets.sketches(rows, hashes))
+    found = settled(shingle_sets.sketches(rows, hashes, both_words))
     label = F.coalesce("root", "node").alias("root")
-    linked = settled(shingle_sets.components(rows, found, hashes))
+    linked = settled(shingle_sets.components(rows, found, hashes, candidate_links))
     named = settled(hot_join(found.select("doc_id", "th", "node"), linked, "node", "root").select("doc_id", "th", label))
     firsts = named.groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "th")).alias("first"))
     stays = F.col("doc_id").eqNullSafe(F.col("first.doc_id")) & (F.col("th") == F.col("first.th"))

@@ -190,3 +190,24 @@ def test_keep_first_tells_rows_apart_by_id_and_text(spark):
     got = simhash.keep_first(spark.createDataFrame(rows, "doc_id bigint, text string, lang string")).collect()
     want = [*shared, (1, a, "en"), (None, b, "en"), (9, c, "en"), (9, d, "en"), (3, None, "en")]
     assert sorted(map(str, map(tuple, got))) == sorted(map(str, want))
+
+
+def test_fingerprints_alone_find_candidates(spark):
+    """Without a band, near copies still meet by their fingerprints, and each link is tested on the whole sets."""
+    from functools import partial
+
+    from semisort_engine.llm import shingle_sets
+    from semisort_engine.llm.common import settled, text_rows
+
+    rng = random.Random(21)
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(6))
+    clean = [[word() for _ in range(204)] for _ in range(30)]
+    # A new word near the end leaves over 0.95 alike; a tail of 40 leaves 0.67, within the bits of some pairs.
+    rows = [" ".join(w) for w in clean] + [" ".join([*w[:200], word(), *w[201:]]) for w in clean] + [" ".join([*w[:164], *[word() for _ in range(40)]]) for w in clean]
+    hashes = partial(simhash.shingle_hashes, k=5)
+    texts_ = text_rows(spark.createDataFrame([*enumerate(rows), (900, "")], "doc_id bigint, text string")).withColumn("th", F.xxhash64("text"))
+    found = settled(shingle_sets.sketches(texts_, hashes, simhash.both_words).withColumn("bands", F.array().cast("array<bigint>")))
+    roots = {r.node: r.root for r in shingle_sets.components(texts_, found, hashes, simhash.candidate_links).collect()}
+    node = {r.doc_id: r.node for r in found.collect()}
+    assert all(roots[node[i]] == roots[node[30 + i]] for i in range(30))
+    assert len({roots[node[i]] for i in range(30)}) == 30 and not {node[60 + i] for i in range(30)} & set(roots)
